@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 from trendwatch.llm.common import Workspace, read_table
 from trendwatch.llm.exact_dedup import exact_dedup
+from trendwatch.llm.repeat_removal import remove_repeats
+from trendwatch.llm.simhash import simhash_components
 
 
 def op1_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -29,8 +31,23 @@ FROM d
 """
 
 
+def op2_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    return remove_repeats(docs, Workspace(spark, "op2"), with_text=False).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+
+
+def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    found = simhash_components(docs, Workspace(spark, "op6"))
+    return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_exact_dedup": op1_exact_dedup}
+    return {
+        "op1_exact_dedup": op1_exact_dedup,
+        "op2_suffix_array_dedup": op2_suffix_array_dedup,
+        "op6_simhash_near_dedup": op6_simhash_near_dedup,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
