@@ -9,8 +9,10 @@ from pyspark.sql import functions as F
 
 from trendwatch.llm.common import Workspace, read_table
 from trendwatch.llm.exact_dedup import exact_dedup
+from trendwatch.llm.packing import pack
 from trendwatch.llm.repeat_removal import remove_repeats
 from trendwatch.llm.simhash import simhash_components
+from trendwatch.llm.token_files import read_token_files, write_token_files
 
 
 def op1_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -42,11 +44,29 @@ def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def tokenizer_file(name: str) -> str:
+    from trendwatch import _tokenizer_assets
+
+    return str(_tokenizer_assets.path(name))
+
+
+def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    return pack(docs, Workspace(spark, "op8"), tokenizer_file("word_bpe_49k.json"))
+
+
+def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    return read_token_files(write_token_files(docs, Workspace(spark, "op10"), tokenizer_file("byte_bpe_50k.json")))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_exact_dedup": op1_exact_dedup,
         "op2_suffix_array_dedup": op2_suffix_array_dedup,
         "op6_simhash_near_dedup": op6_simhash_near_dedup,
+        "op8_packing": op8_packing,
+        "op10_token_files": op10_token_files,
     }
 
 
