@@ -7,9 +7,11 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trendwatch.llm.common import Workspace, read_table
+from trendwatch.llm.common import Workspace, crc32_mod, read_table
 from trendwatch.llm.exact_dedup import exact_dedup
+from trendwatch.llm.language import identify_languages
 from trendwatch.llm.packing import pack
+from trendwatch.llm.quality import fit_quality, labelled_documents, score_quality
 from trendwatch.llm.repeat_removal import remove_repeats
 from trendwatch.llm.simhash import simhash_components
 from trendwatch.llm.token_files import read_token_files, write_token_files
@@ -38,12 +40,23 @@ def op2_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(docs, Workspace(spark, "op2"), with_text=False).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
 
 
+def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return identify_languages(read_table(spark, sf_dir, "documents"))
+
+
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     found = simhash_components(docs, Workspace(spark, "op6"))
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    model = fit_quality(labelled_documents(docs, read_table(spark, sf_dir, "labels")))
+    rows = docs.select(F.col("doc_id"), (crc32_mod(F.col("doc_id"), 5) == 0).alias("held_out"), F.col("text").alias("_text"))
+    return score_quality(rows, model).select("doc_id", "held_out", "score", "predicted")
+
+
 def tokenizer_file(name: str) -> str:
     from trendwatch import _tokenizer_assets
 
@@ -64,7 +77,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_exact_dedup": op1_exact_dedup,
         "op2_suffix_array_dedup": op2_suffix_array_dedup,
+        "op4_language_id": op4_language_id,
         "op6_simhash_near_dedup": op6_simhash_near_dedup,
+        "op7_quality_classifier": op7_quality_classifier,
         "op8_packing": op8_packing,
         "op10_token_files": op10_token_files,
     }
