@@ -10,11 +10,13 @@ from pyspark.sql import functions as F
 from trendwatch.llm.common import Workspace, crc32_mod, read_table
 from trendwatch.llm.exact_dedup import exact_dedup
 from trendwatch.llm.language import identify_languages
+from trendwatch.llm.multiset_hash import fingerprint_edits
 from trendwatch.llm.packing import pack
 from trendwatch.llm.quality import fit_quality, labelled_documents, score_quality
 from trendwatch.llm.repeat_removal import remove_repeats
 from trendwatch.llm.simhash import simhash_components
 from trendwatch.llm.token_files import read_token_files, write_token_files
+from trendwatch.llm.warc import read_warc, write_warc
 
 
 def op1_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -40,6 +42,10 @@ def op2_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(docs, Workspace(spark, "op2"), with_text=False).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
 
 
+def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprint_edits(read_table(spark, sf_dir, "documents"))
+
+
 def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify_languages(read_table(spark, sf_dir, "documents"))
 
@@ -68,6 +74,27 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(docs, Workspace(spark, "op8"), tokenizer_file("word_bpe_49k.json"))
 
 
+def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ws = Workspace(spark, "op9")
+    path = write_warc(read_table(spark, sf_dir, "pages"), ws)
+    return read_warc(spark, path, ws, with_payload=False).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+OP9_SQL = """
+WITH p AS (
+  SELECT page_id, coalesce(html, '') AS h, octet_length(encode(coalesce(html, ''))) AS n FROM pages
+), b AS (
+  SELECT page_id, h, n, max(page_id) OVER (PARTITION BY h) AS best FROM p
+)
+SELECT page_id,
+       CAST(n AS BIGINT) AS payload_bytes,
+       sha1(h) AS payload_digest,
+       CASE WHEN n >= 1000 AND page_id <> best THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN n >= 1000 AND page_id <> best THEN best END AS refers_to
+FROM b
+"""
+
+
 def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     return read_token_files(write_token_files(docs, Workspace(spark, "op10"), tokenizer_file("byte_bpe_50k.json")))
@@ -77,13 +104,15 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_exact_dedup": op1_exact_dedup,
         "op2_suffix_array_dedup": op2_suffix_array_dedup,
+        "op3_fingerprints": op3_fingerprints,
         "op4_language_id": op4_language_id,
         "op6_simhash_near_dedup": op6_simhash_near_dedup,
         "op7_quality_classifier": op7_quality_classifier,
         "op8_packing": op8_packing,
+        "op9_warc": op9_warc,
         "op10_token_files": op10_token_files,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_exact_dedup": OP1_SQL}
+    return {"op1_exact_dedup": OP1_SQL, "op9_warc": OP9_SQL}
