@@ -51,6 +51,9 @@ class Workspace:
         for df in frames:
             self.remove(df._workspace_path)
 
+    def clear(self) -> None:
+        self.remove(self.root)
+
     def remove(self, path: str) -> None:
         jvm = self.spark._jvm
         p = jvm.org.apache.hadoop.fs.Path(path)
@@ -84,17 +87,25 @@ def crc32_mod(doc_id: Column, mod: int) -> Column:
     return F.pmod(F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")), F.lit(mod))
 
 
-def keyed(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, bool]:
-    """(docs as ``_rk long, _id long, _text string``, whether a table was written).
+def _ids_clash(docs: DataFrame, id_col: str) -> bool:
+    seen = docs.select(F.col(id_col).cast("long").alias("_id")).groupBy("_id").agg(F.count(F.lit(1)).alias("n"))
+    return seen.filter("n > 1 or _id is null").limit(1).count() > 0
 
-    The id itself is the row key where it is unique and not null (one narrow aggregate decides). Otherwise rows get
-    keys from a written copy, so that null and repeated ids stay separate rows. Extra columns are left behind.
-    """
-    base = docs.select(F.col(id_col).cast("long").alias("_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("_text"))
-    clash = base.groupBy("_id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1 or _id is null").limit(1).count()
-    if not clash:
-        return base.select(F.col("_id").alias("_rk"), "_id", "_text"), False
-    return ws.save(base.select(F.monotonically_increasing_id().alias("_rk"), "_id", "_text"), "rows"), True
+
+def row_keyed(docs: DataFrame, ws: Workspace, id_col: str = "doc_id") -> DataFrame:
+    """``docs`` and a unique ``_rk long``: the id where it is unique and not null (one narrow aggregate decides),
+    otherwise a key of a written copy, so that null and repeated ids stay separate rows."""
+    if not _ids_clash(docs, id_col):
+        return docs.withColumn("_rk", F.col(id_col).cast("long"))
+    return ws.save(docs.withColumn("_rk", F.monotonically_increasing_id()), "rows")
+
+
+def keyed(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str = "text", carry: tuple[str, ...] = ()) -> DataFrame:
+    """``_rk long, _id long, _text string`` (null: empty), unique by ``_rk`` as in ``row_keyed``, and ``_more``, a
+    struct of the carried columns, if any. Other columns are left behind."""
+    more = [F.struct(*carry).alias("_more")] if carry else []
+    base = docs.select(F.col(id_col).cast("long").alias("_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("_text"), *more)
+    return row_keyed(base, ws, "_id")
 
 
 def range_bounds(df: DataFrame, col: str, parts: int) -> list[int]:

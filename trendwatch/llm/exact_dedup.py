@@ -41,9 +41,9 @@ def _named(distinct: DataFrame, by: list[str], name: str) -> DataFrame:
     return distinct.sortWithinPartitions(*by).withColumn(name, F.monotonically_increasing_id())
 
 
-def block_identities(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = BLOCK_BYTES, digest_bits: int = 128) -> DataFrame:
-    """Rows ``rid, doc_id, text_sha256, level, name``: (level, name) is the collision-free identity of the text."""
-    norm = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(id_col).alias("doc_id"), fold_ascii(F.col(text_col).cast("string")).alias("t"))
+def block_identities(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = BLOCK_BYTES, digest_bits: int = 128, carry: tuple[str, ...] = ()) -> DataFrame:
+    """Rows ``rid, doc_id, text_sha256, level, name`` and the carried columns: (level, name) is the collision-free identity of the text."""
+    norm = docs.select(F.monotonically_increasing_id().alias("rid"), F.col(id_col).alias("doc_id"), *carry, fold_ascii(F.col(text_col).cast("string")).alias("t"))
     cut = norm.withColumn("b", _blocks(F.col("t"), block_bytes))
     digest = F.transform("b", lambda x: F.struct(*_digests(x, digest_bits)))
 
@@ -52,10 +52,10 @@ def block_identities(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", tex
     clash = names.groupBy("d1", "d2").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").limit(1).count()
 
     if not clash:
-        rows = ws.save(cut.select("rid", "doc_id", F.sha2("t", 256).alias("text_sha256"), digest.alias("b")), "rows")
+        rows = ws.save(cut.select("rid", "doc_id", *carry, F.sha2("t", 256).alias("text_sha256"), digest.alias("b")), "rows")
         at0 = rows.select("rid", F.posexplode("b").alias("pos", "d")).select("rid", "pos", "d.d1", "d.d2").join(names, ["d1", "d2"])
     else:
-        rows = ws.save(cut.select("rid", "doc_id", F.sha2("t", 256).alias("text_sha256"), F.col("b")), "rows")
+        rows = ws.save(cut.select("rid", "doc_id", *carry, F.sha2("t", 256).alias("text_sha256"), F.col("b")), "rows")
         contents = ws.save(_named(distinct, ["block"], "name").select("block", "name"), "block-contents")
         at0 = rows.select("rid", F.posexplode("b").alias("pos", "block")).join(contents, "block")
     size = rows.select("rid", F.size("b").alias("n"))
@@ -74,16 +74,16 @@ def block_identities(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", tex
         done = done.unionByName(level.filter("n = 1").select("rid", F.lit(k).alias("level"), "name"))
         ws.drop(pairs, pair_names)
         longest = (longest + 1) // 2
-    return rows.select("rid", "doc_id", "text_sha256").join(done, "rid")
+    return rows.select("rid", "doc_id", *carry, "text_sha256").join(done, "rid")
 
 
-def exact_dedup(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = BLOCK_BYTES, digest_bits: int = 128) -> DataFrame:
-    """Per row: ``rid, doc_id, keep_id, group_size, kept, text_sha256``.
+def exact_dedup(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = BLOCK_BYTES, digest_bits: int = 128, carry: tuple[str, ...] = ()) -> DataFrame:
+    """Per row: ``rid, doc_id, keep_id, group_size, kept, text_sha256`` and the carried columns.
 
     Group sizes and kept ids are pre-aggregated before any shuffle; the table of groups is written, so that the join
     back is between two plain exchanges, which adaptive execution splits where one text holds much of all rows.
     """
-    ident = ws.save(block_identities(docs, ws, id_col, text_col, block_bytes, digest_bits), "identities")
+    ident = ws.save(block_identities(docs, ws, id_col, text_col, block_bytes, digest_bits, carry), "identities")
     best = F.max(F.struct("doc_id", "rid"))
     groups = ws.save(ident.groupBy("level", "name").agg(best.alias("best"), F.count(F.lit(1)).alias("group_size")), "groups")
-    return ident.join(groups, ["level", "name"]).select("rid", "doc_id", F.col("best.doc_id").alias("keep_id"), "group_size", (F.col("rid") == F.col("best.rid")).alias("kept"), "text_sha256")
+    return ident.join(groups, ["level", "name"]).select("rid", "doc_id", *carry, F.col("best.doc_id").alias("keep_id"), "group_size", (F.col("rid") == F.col("best.rid")).alias("kept"), "text_sha256")

@@ -126,12 +126,12 @@ def fit_quality(labelled: DataFrame, per_label: int = PER_LABEL, piece: int = PI
     return QualityModel(good, bad, tuple(map(float, w)), tuple(map(float, center)), tuple(map(float, scale)), prior)
 
 
-def _score(model_of, cut: float):
+def _score(model_of, cut: float, text_col: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = model_of()
         sizes = model.sizes() if model.weights else None
         for b in batches:
-            texts = b.column("_text").cast(pa.binary()).to_pylist()
+            texts = b.column(text_col).cast(pa.binary()).to_pylist()
             x = np.array([sizes.values(t or b"") for t in texts]).reshape(-1, 2) if sizes else np.zeros((len(texts), 2))
             s = model.score(x)
             rest = [b.column(i) for i in range(b.num_columns)]
@@ -140,11 +140,11 @@ def _score(model_of, cut: float):
     return run
 
 
-def score_quality(rows: DataFrame, model: QualityModel, cut: float = CUT) -> DataFrame:
-    """``rows`` (with ``_text``) and ``score double, predicted int``. The model (two small dictionaries) is broadcast."""
+def score_quality(rows: DataFrame, model: QualityModel, cut: float = CUT, text_col: str = "_text") -> DataFrame:
+    """``rows`` and ``score double, predicted int``. The model (two small dictionaries) is broadcast."""
     shared = rows.sparkSession.sparkContext.broadcast(model)
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema) + ", score double, predicted int"
-    return rows.mapInArrow(_score(lambda: shared.value, cut), schema)
+    return rows.mapInArrow(_score(lambda: shared.value, cut, text_col), schema)
 
 
 def labelled_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -166,7 +166,7 @@ def repeated_runs(rows: DataFrame, ws: Workspace, length: int = LENGTH, group_ca
     return out
 
 
-def _apply(length: int, with_text: bool):
+def _apply(length: int, with_text: bool, more: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             raw, off = windows.text_buffer(b.column("_text"))
@@ -197,19 +197,21 @@ def _apply(length: int, with_text: bool):
                 edges.append(own)
                 texts.append(rest.decode("utf-8", "ignore") if with_text else None)
             yield pa.RecordBatch.from_arrays(
-                [b.column("_id"), pa.array(np.diff(off)), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), pa.array(digest, pa.string()), pa.array(edges, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), pa.array(texts, pa.string()), b.column("_rk")],
-                ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "spans", "kept_text", "_rk"],
+                [b.column("_id"), pa.array(np.diff(off)), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), pa.array(digest, pa.string()), pa.array(edges, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), pa.array(texts, pa.string()), b.column("_rk"), *([b.column("_more")] if more else [])],
+                ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "spans", "kept_text", "_rk", *(["_more"] if more else [])],
             )
 
     return run
 
 
-def remove_repeats(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, group_cap: int = GROUP_CAP, block: int = BLOCK_WINDOWS, with_text: bool = True) -> DataFrame:
-    """Per document ``doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans, kept_text`` (and the row key ``_rk``)."""
-    rows, _ = keyed(docs, ws, id_col, text_col)
+def remove_repeats(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, group_cap: int = GROUP_CAP, block: int = BLOCK_WINDOWS, with_text: bool = True, carry: tuple[str, ...] = ()) -> DataFrame:
+    """Per document ``doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans, kept_text`` (and the row key ``_rk``, and
+    the carried columns in a struct ``_more``)."""
+    rows = keyed(docs, ws, id_col, text_col, carry)
     out = repeated_runs(rows, ws, length, group_cap, block)
     lists = out.groupBy("rk").agg(F.collect_list(F.struct("first", "last")).alias("c"))
     empty = F.expr("cast(array() as array<struct<first:int,last:int>>)")
-    joined = rows.join(lists, rows["_rk"] == lists["rk"], "left").select("_rk", "_id", "_text", F.coalesce("c", empty).alias("c"))
+    joined = rows.join(lists, rows["_rk"] == lists["rk"], "left").select("_rk", "_id", "_text", F.coalesce("c", empty).alias("c"), *(["_more"] if carry else []))
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<struct<start:long,end:long>>, kept_text string, _rk long"
-    return joined.mapInArrow(_apply(length, with_text), schema)
+    schema += f", _more {rows.schema['_more'].dataType.simpleString()}" if carry else ""
+    return joined.mapInArrow(_apply(length, with_text, bool(carry)), schema)
