@@ -12,6 +12,7 @@ from trendwatch.llm.exact_dedup import exact_dedup
 from trendwatch.llm.language import identify_languages
 from trendwatch.llm.multiset_hash import fingerprint_edits
 from trendwatch.llm.packing import pack
+from trendwatch.llm.piece_codec import encode_pieces
 from trendwatch.llm.quality import fit_quality, labelled_documents, score_quality
 from trendwatch.llm.repeat_removal import remove_repeats
 from trendwatch.llm.simhash import simhash_components
@@ -69,6 +70,11 @@ def tokenizer_file(name: str) -> str:
     return str(_tokenizer_assets.path(name))
 
 
+def op5_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents")
+    return encode_pieces(docs, Workspace(spark, "op5"), tokenizer_file("piece_bpe_32k.model"), with_ids=False).drop("ids")
+
+
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     return pack(docs, Workspace(spark, "op8"), tokenizer_file("word_bpe_49k.json"))
@@ -106,6 +112,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_suffix_array_dedup": op2_suffix_array_dedup,
         "op3_fingerprints": op3_fingerprints,
         "op4_language_id": op4_language_id,
+        "op5_sentencepiece": op5_sentencepiece,
         "op6_simhash_near_dedup": op6_simhash_near_dedup,
         "op7_quality_classifier": op7_quality_classifier,
         "op8_packing": op8_packing,
