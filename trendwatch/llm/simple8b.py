@@ -11,6 +11,7 @@ from __future__ import annotations
 import numpy as np
 
 BLOCK = 256
+SEGMENT = 1 << 17
 # Selector 1..14 -> values a word, bits a value
 COUNT = np.array([1, 60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1])
 BITS = np.array([64, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30, 60])
@@ -25,15 +26,28 @@ def _width(v: np.ndarray) -> np.ndarray:
 
 
 def encode(values: np.ndarray, block: int = BLOCK) -> tuple[np.ndarray, np.ndarray]:
-    """(words, first word of each block and the number of words at the end)."""
+    """(words, first word of each block and the number of words at the end); a bounded number of values at a time."""
+    step = max(1, SEGMENT // block) * block
+    parts = [_encode(values[lo : lo + step], block) for lo in range(0, len(values), step)]
+    if not parts:
+        return np.zeros(0, np.uint64), np.zeros(1, np.uint64)
+    base = np.append(0, np.cumsum([len(w) for w, _ in parts])).astype(np.uint64)
+    offsets = [o[:-1] + b for (_, o), b in zip(parts, base)]
+    return np.concatenate([w for w, _ in parts]), np.concatenate([*offsets, base[-1:]])
+
+
+def _encode(values: np.ndarray, block: int) -> tuple[np.ndarray, np.ndarray]:
     v = values.astype(np.uint64)
     n = len(v)
-    ends = np.minimum((np.arange(n) // block + 1) * block, n)
-    need, at = _width(v), np.arange(n)
+    at = np.arange(n, dtype=np.int32)
+    ends = np.minimum((at // block + 1) * block, n).astype(np.int32)
+    need = _width(v)
     take, how = np.zeros(n, np.int16), np.zeros(n, np.int8)
     for s in range(1, 15):
         wide = need > s - 1
-        stop = np.where(wide, at, n)
+        if wide.all():
+            continue
+        stop = np.where(wide, at, np.int32(n))
         stop = np.minimum.accumulate(stop[::-1])[::-1]
         room = np.minimum(stop, ends) - at
         got = np.where(room >= COUNT[s], COUNT[s], np.where(at + room == ends, room, 0)).astype(np.int16)

@@ -11,16 +11,18 @@ in batches.
 
 from __future__ import annotations
 
+import gc
 import os
 import re
 
 import numpy as np
 
-CACHE_CHUNKS = 1_000_000
+CACHE_CHUNKS = 1_200_000
 _SPACES = "\t\n\x0b\x0c\r\x1c\x1d\x1e\x1f "
 _PAIRS = [*(f" {c}" for c in _SPACES), *(f"{c} " for c in _SPACES[:-1])]
 _WIDE_PAIR = re.compile(r" \s|\s ")
 _SAFE = re.compile(r"(?<=\S)(?= \S)")
+_MARKS = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
 _encoders: dict[tuple[str, str], Encoder] = {}
 
 
@@ -36,56 +38,88 @@ class Encoder:
 
     def _reset(self) -> None:
         self.index: dict[str, int] = {}
-        self.flat = np.zeros(1 << 16, np.uint32)
+        self.flat = np.zeros(1 << 16, np.uint16 if self.tok.get_vocab_size() <= 1 << 16 else np.uint32)
         self.used = 0
         self.start = np.zeros(1 << 14, np.int64)
         self.size = np.zeros(1 << 14, np.int32)
 
     def chunks(self, text: str) -> list[str]:
+        """Chunks of a text; for ``bytes`` all but the first stand without the blank before them."""
         if self.kind == "words":
             return text.replace("\n", " ").split(" ")
         if (any(p in text for p in _PAIRS) if text.isascii() else _WIDE_PAIR.search(text)) or text[:1].isspace():
-            return _SAFE.split(text)
-        parts = text.split(" ")
-        return [parts[0], *[" " + p for p in parts[1:]]]
+            first, *rest = _SAFE.split(text)
+            return [first, *[c[1:] for c in rest]]
+        return text.split(" ")
+
+    def _atoms(self, chunk: str) -> list[str]:
+        """Parts of a chunk at which the tokenizer cuts in any case: letters, then closing marks."""
+        core = chunk.rstrip(_MARKS)
+        if 0 < len(core) < len(chunk) and core[-1].isalpha():
+            return [core, chunk[len(core) :]]
+        return [chunk]
+
+    def _store(self, names: list[str], sizes: np.ndarray, ids: np.ndarray) -> None:
+        n = len(self.index)
+        while self.used + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        while n + len(names) > len(self.start):
+            self.start, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.size))
+        self.flat[self.used : self.used + len(ids)] = ids
+        self.start[n : n + len(names)] = self.used + np.cumsum(sizes) - sizes
+        self.size[n : n + len(names)] = sizes
+        self.index.update(zip(names, range(n, n + len(names))))
+        self.used += len(ids)
+
+    def _gather(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of stored entries one after another, their edges)."""
+        size = self.size[at].astype(np.int64)
+        edge = np.append(0, np.cumsum(size))
+        return self.flat[np.repeat(self.start[at] - edge[:-1], size) + np.arange(edge[-1])], edge
 
     def _learn(self, fresh: list[str]) -> None:
-        for lo in range(0, len(fresh), 4096):
-            part = fresh[lo : lo + 4096]
-            found = [e.ids for e in self.tok.encode_batch(part, add_special_tokens=False)]
+        """Each name of the store stands for its chunk with the blank before it, if the kind has one."""
+        atoms = [self._atoms(c[1:] if c[:1] == " " else c) for c in fresh]
+        # an atom's key: " " + text where no blank goes before it
+        keys = [[(" " + p if i or c[:1] == " " else p) for i, p in enumerate(a)] for c, a in zip(fresh, atoms)] if self.kind == "bytes" else atoms
+        new = list({k for a in keys for k in a if k not in self.index})
+        for lo in range(0, len(new), 4096):
+            part = new[lo : lo + 4096]
+            texts = [k[1:] if k[:1] == " " else " " + k for k in part] if self.kind == "bytes" else part
+            found = [e.ids for e in self.tok.encode_batch(texts, add_special_tokens=False)]
             sizes = np.fromiter(map(len, found), np.int32, len(found))
-            ids = np.fromiter((i for f in found for i in f), np.uint32, int(sizes.sum()))
-            n = len(self.index)
-            while self.used + len(ids) > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-            while n + len(part) > len(self.start):
-                self.start, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.size))
-            self.flat[self.used : self.used + len(ids)] = ids
-            self.start[n : n + len(part)] = self.used + np.cumsum(sizes) - sizes
-            self.size[n : n + len(part)] = sizes
-            self.index.update(zip(part, range(n, n + len(part))))
-            self.used += len(ids)
+            self._store(part, sizes, np.fromiter((i for f in found for i in f), np.uint32, int(sizes.sum())))
+        whole = [(c, k) for c, k in zip(fresh, keys) if len(k) > 1]
+        if whole:
+            at = np.array([self.index[x] for _, k in whole for x in k])
+            ids, edge = self._gather(at)
+            edge = edge[np.append(0, np.cumsum([len(k) for _, k in whole]))]
+            self._store([c for c, _ in whole], np.diff(edge).astype(np.int32), ids)
 
     def encode(self, texts: list[str], end: int) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts in order, each closed by ``end``; number of ids of each text, with that id)."""
-        lists = [self.chunks(t) for t in texts]
         if len(self.index) > CACHE_CHUNKS:
             self._reset()
-        index = self.index
-        fresh = {c for p in lists for c in p if c not in index}
+        flat: list[str] = []
+        count = np.empty(len(texts), np.int64)
+        for i, t in enumerate(texts):
+            parts = self.chunks(t)
+            if self.kind == "bytes":
+                parts[0] = " " + parts[0]
+            count[i] = len(parts)
+            flat += parts
+        fresh = set(flat) - self.index.keys()
         if fresh:
+            gc.disable()  # many short-lived lists, no cycles
             self._learn(list(fresh))
-        count = np.fromiter(map(len, lists), np.int64, len(lists))
-        at = np.fromiter((index[c] for p in lists for c in p), np.int64, int(count.sum()))
-        size = self.size[at].astype(np.int64)
-        edge = np.append(0, np.cumsum(size))
+            gc.enable()
+        ids, edge = self._gather(np.fromiter(map(self.index.__getitem__, flat), np.int64, len(flat)))
         doc_edge = edge[np.append(0, np.cumsum(count))]
-        total = int(edge[-1])
-        out = np.empty(total + len(texts), np.uint32)
+        out = np.empty(len(ids) + len(texts), np.uint32)
         ends = doc_edge[1:] + np.arange(len(texts))
         body = np.ones(len(out), bool)
         body[ends] = False
-        out[body] = self.flat[np.repeat(self.start[at] - edge[:-1], size) + np.arange(total)]
+        out[body] = ids
         out[ends] = end
         return out, np.diff(doc_edge) + 1
 
