@@ -46,6 +46,8 @@ class Encoder:
     def chunks(self, text: str) -> list[str]:
         """Chunks of a text; for ``bytes`` all but the first stand without the blank before them."""
         if self.kind == "words":
+            if text.isascii():  # as the tokenizer does, but before chunks are told apart
+                text = text.lower()
             return text.replace("\n", " ").split(" ")
         if (any(p in text for p in _PAIRS) if text.isascii() else _WIDE_PAIR.search(text)) or text[:1].isspace():
             first, *rest = _SAFE.split(text)
