@@ -19,7 +19,7 @@ def cells_sql(cube: str | Cube) -> str:
 def monitor_ctes(spec: MonitorSpec, cells: str) -> str:
     """CTEs cells, design, sums, m0..mK (elimination), fits, resid, scaled, paths, counts, summary."""
     K = spec.K
-    xs = ["1.0"] + (["CAST(i AS DOUBLE)"] if spec.trend else [])
+    xs = ["CAST(1 AS DOUBLE)"] + (["CAST(i AS DOUBLE)"] if spec.trend else [])
     for j in range(1, spec.k + 1):
         xs += [f"{f}({2 * math.pi * j!r} * i / {float(spec.freq)!r})" for f in ("sin", "cos")]
     out = [cells, "design AS (SELECT CAST(i AS INT) AS t, " + ", ".join(f"{x} AS x{a}" for a, x in enumerate(xs)) + f" FROM range(1, {spec.N + 1}) r(i))"]
