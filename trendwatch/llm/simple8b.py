@@ -12,17 +12,24 @@ import numpy as np
 
 BLOCK = 256
 SEGMENT = 1 << 17
+RARE = 0.9  # a selector that is too narrow for more of the values than this is passed over
 # Selector 1..14 -> values a word, bits a value
 COUNT = np.array([1, 60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1])
 BITS = np.array([64, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30, 60])
 
 
 def _width(v: np.ndarray) -> np.ndarray:
-    """Bits that each value needs."""
+    """How many of the selectors' widths are too narrow for each value."""
+    if len(v) and v.max() < len(_SMALL):
+        return _SMALL[v]
     out = np.zeros(len(v), np.int8)
     for b in BITS[1:]:
         out += v >> np.uint64(b) > 0
-    return out  # number of selector widths that are too narrow
+    return out
+
+
+_SMALL = np.zeros(0, np.int8)
+_SMALL = _width(np.arange(1 << 16, dtype=np.uint64))
 
 
 def encode(values: np.ndarray, block: int = BLOCK) -> tuple[np.ndarray, np.ndarray]:
@@ -45,7 +52,8 @@ def _encode(values: np.ndarray, block: int) -> tuple[np.ndarray, np.ndarray]:
     take, how = np.zeros(n, np.int16), np.zeros(n, np.int8)
     for s in range(1, 15):
         wide = need > s - 1
-        if wide.all():
+        share = np.count_nonzero(wide) / n
+        if share > RARE:
             continue
         stop = np.where(wide, at, np.int32(n))
         stop = np.minimum.accumulate(stop[::-1])[::-1]
@@ -53,6 +61,8 @@ def _encode(values: np.ndarray, block: int) -> tuple[np.ndarray, np.ndarray]:
         got = np.where(room >= COUNT[s], COUNT[s], np.where(at + room == ends, room, 0)).astype(np.int16)
         better = got > take
         take[better], how[better] = got[better], s
+        if not share:
+            break
     take[take == 0] = 1
     pos, starts = np.arange(0, n, block), []
     stop = ends[pos] if n else pos

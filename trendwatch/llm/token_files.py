@@ -29,7 +29,7 @@ from trendwatch.llm.tokens import encoder
 
 MAGIC = b"TWS8IDS1"
 END_ID = 2
-FILE_IDS = 8 << 20
+FILE_IDS = 4 << 20
 TEXTS = 512
 
 

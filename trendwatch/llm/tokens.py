@@ -14,6 +14,7 @@ from __future__ import annotations
 import gc
 import os
 import re
+from itertools import chain
 
 import numpy as np
 
@@ -42,6 +43,21 @@ class Encoder:
         self.used = 0
         self.start = np.zeros(1 << 14, np.int64)
         self.size = np.zeros(1 << 14, np.int32)
+        self.used_in = np.zeros(1 << 14, np.int32)
+        self.turn = 0
+
+    def _forget(self) -> None:
+        """Keep the half that was used last."""
+        n = len(self.index)
+        keep = np.zeros(n, bool)
+        keep[np.argsort(self.used_in[:n], kind="stable")[n // 2 :]] = True
+        at = np.flatnonzero(keep)
+        ids, edge = self._gather(at)
+        names = [k for k, on in zip(self.index, keep.tolist()) if on]
+        turns = self.used_in[at]
+        self.index, self.used = {}, 0
+        self._store(names, np.diff(edge).astype(np.int32), ids)
+        self.used_in[: len(names)] = turns
 
     def chunks(self, text: str) -> list[str]:
         """Chunks of a text; for ``bytes`` all but the first stand without the blank before them."""
@@ -54,22 +70,16 @@ class Encoder:
             return [first, *[c[1:] for c in rest]]
         return text.split(" ")
 
-    def _atoms(self, chunk: str) -> list[str]:
-        """Parts of a chunk at which the tokenizer cuts in any case: letters, then closing marks."""
-        core = chunk.rstrip(_MARKS)
-        if 0 < len(core) < len(chunk) and core[-1].isalpha():
-            return [core, chunk[len(core) :]]
-        return [chunk]
-
     def _store(self, names: list[str], sizes: np.ndarray, ids: np.ndarray) -> None:
         n = len(self.index)
         while self.used + len(ids) > len(self.flat):
             self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
         while n + len(names) > len(self.start):
-            self.start, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.size))
+            self.start, self.size, self.used_in = (np.concatenate([x, np.zeros_like(x)]) for x in (self.start, self.size, self.used_in))
         self.flat[self.used : self.used + len(ids)] = ids
         self.start[n : n + len(names)] = self.used + np.cumsum(sizes) - sizes
         self.size[n : n + len(names)] = sizes
+        self.used_in[n : n + len(names)] = self.turn
         self.index.update(zip(names, range(n, n + len(names))))
         self.used += len(ids)
 
@@ -80,28 +90,38 @@ class Encoder:
         return self.flat[np.repeat(self.start[at] - edge[:-1], size) + np.arange(edge[-1])], edge
 
     def _learn(self, fresh: list[str]) -> None:
-        """Each name of the store stands for its chunk with the blank before it, if the kind has one."""
-        atoms = [self._atoms(c[1:] if c[:1] == " " else c) for c in fresh]
-        # an atom's key: " " + text where no blank goes before it
-        keys = [[(" " + p if i or c[:1] == " " else p) for i, p in enumerate(a)] for c, a in zip(fresh, atoms)] if self.kind == "bytes" else atoms
-        new = list({k for a in keys for k in a if k not in self.index})
+        """Store the ids of chunks. A chunk of letters and closing marks is put together from those two: the tokenizer
+        cuts between them in any case, and either is met far more often. In ``bytes``, a name stands for its chunk with
+        the blank before it, and a name that begins with a blank for what follows, as it is."""
+        glued, index = self.kind == "bytes", self.index
+        plain, heads, tails, whole = [], [], [], []
+        for c in fresh:
+            head = c.rstrip(_MARKS)
+            if 1 < len(head) < len(c) and head[-1].isalpha():
+                whole.append(c)
+                heads.append(head)
+                tails.append(" " + c[len(head) :] if glued else c[len(head) :])
+            else:
+                plain.append(c)
+        new = list({x for x in chain(plain, heads, tails) if x not in index})
         for lo in range(0, len(new), 4096):
             part = new[lo : lo + 4096]
-            texts = [k[1:] if k[:1] == " " else " " + k for k in part] if self.kind == "bytes" else part
-            found = [e.ids for e in self.tok.encode_batch(texts, add_special_tokens=False)]
+            texts = [k[1:] if k[:1] == " " else " " + k for k in part] if glued else part
+            found = [e.ids for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
             sizes = np.fromiter(map(len, found), np.int32, len(found))
-            self._store(part, sizes, np.fromiter((i for f in found for i in f), np.uint32, int(sizes.sum())))
-        whole = [(c, k) for c, k in zip(fresh, keys) if len(k) > 1]
+            self._store(part, sizes, np.fromiter(chain.from_iterable(found), np.uint32, int(sizes.sum())))
         if whole:
-            at = np.array([self.index[x] for _, k in whole for x in k])
+            at = np.empty(2 * len(whole), np.int64)
+            at[::2] = np.fromiter(map(index.__getitem__, heads), np.int64, len(whole))
+            at[1::2] = np.fromiter(map(index.__getitem__, tails), np.int64, len(whole))
             ids, edge = self._gather(at)
-            edge = edge[np.append(0, np.cumsum([len(k) for _, k in whole]))]
-            self._store([c for c, _ in whole], np.diff(edge).astype(np.int32), ids)
+            self._store(whole, np.diff(edge[::2]).astype(np.int32), ids)
 
     def encode(self, texts: list[str], end: int) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts in order, each closed by ``end``; number of ids of each text, with that id)."""
         if len(self.index) > CACHE_CHUNKS:
-            self._reset()
+            self._forget()
+        self.turn += 1
         flat: list[str] = []
         count = np.empty(len(texts), np.int64)
         for i, t in enumerate(texts):
@@ -115,7 +135,9 @@ class Encoder:
             gc.disable()  # many short-lived lists, no cycles
             self._learn(list(fresh))
             gc.enable()
-        ids, edge = self._gather(np.fromiter(map(self.index.__getitem__, flat), np.int64, len(flat)))
+        at = np.fromiter(map(self.index.__getitem__, flat), np.int64, len(flat))
+        self.used_in[at] = self.turn
+        ids, edge = self._gather(at)
         doc_edge = edge[np.append(0, np.cumsum(count))]
         out = np.empty(len(ids) + len(texts), np.uint32)
         ends = doc_edge[1:] + np.arange(len(texts))
