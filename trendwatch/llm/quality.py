@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trendwatch.llm.common import crc32_mod
-from trendwatch.llm.training import labelled_pieces
+from trendwatch.llm.training import label_counts, pieces, sampled
 
 PER_LABEL = 3000
 PIECE = 4096
@@ -88,12 +88,17 @@ def _dictionary(pieces: list[bytes], size: int) -> bytes:
         return b"".join(pieces)[-size:]
 
 
-def fit_quality(labelled: DataFrame, per_label: int = PER_LABEL, piece: int = PIECE, dict_bytes: int = DICT_BYTES) -> QualityModel:
-    """Fit on rows ``_id, _text, quality``: dictionaries from two of three pieces (as in each fold), the curve by cross-fitting."""
-    rows = labelled.filter(F.col("quality").isin(0, 1))
-    sample = [(y, t.encode()) for y, t in labelled_pieces(rows, "quality", "_text", F.coalesce(F.xxhash64("_id", "_text"), F.lit(0)), per_label, piece) if t]
+def fit_quality(docs: DataFrame, labels: DataFrame, per_label: int = PER_LABEL, piece: int = PIECE, dict_bytes: int = DICT_BYTES) -> QualityModel:
+    """Fit on documents whose crc32 of the id modulo 5 is not 0: dictionaries from two of three pieces (as in each fold),
+    the curve by cross-fitting. Labels are sampled before they meet the texts, so the join's small side has about
+    2 * ``per_label`` rows whatever the input."""
+    y = labels.select(F.col("doc_id").cast("long").alias("_label_id"), F.col("quality").cast("int").alias("quality"))
+    y = y.filter(F.col("quality").isin(0, 1) & (crc32_mod(F.col("_label_id"), 5) != 0))
+    count = label_counts(y, "quality")
+    chosen = F.broadcast(sampled(y, "quality", F.col("_label_id"), count, per_label))
+    rows = docs.select(F.col("doc_id").cast("long").alias("_id"), F.col("text").cast("string").alias("_text")).join(chosen, F.col("_id") == F.col("_label_id"))
+    sample = [(v, t.encode()) for v, t in pieces(rows.filter("_text is not null"), "quality", "_text", F.col("_id"), piece) if t]
     ones = sum(y for y, _ in sample)
-    count = {r["quality"]: r["n"] for r in rows.groupBy("quality").agg(F.count(F.lit(1)).alias("n")).collect()}
     prior = count.get(1, 0) / sum(count.values()) if count else 0.5
     if not 0 < ones < len(sample):
         return QualityModel(b"", b"", (), (), (), prior)
@@ -145,10 +150,3 @@ def score_quality(rows: DataFrame, model: QualityModel, cut: float = CUT, text_c
     shared = rows.sparkSession.sparkContext.broadcast(model)
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema) + ", score double, predicted int"
     return rows.mapInArrow(_score(lambda: shared.value, cut, text_col), schema)
-
-
-def labelled_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """``_id, _text, quality`` of the documents that may be learnt from (crc32 of the id modulo 5 is not 0)."""
-    d = docs.select(F.col("doc_id").cast("long").alias("_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("_text"))
-    y = labels.select(F.col("doc_id").cast("long").alias("_label_id"), F.col("quality").cast("int").alias("quality"))
-    return d.filter(crc32_mod(F.col("_id"), 5) != 0).join(y.filter("quality is not null"), d["_id"] == F.col("_label_id")).select("_id", "_text", "quality")

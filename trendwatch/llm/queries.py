@@ -13,7 +13,7 @@ from trendwatch.llm.language import identify_languages
 from trendwatch.llm.multiset_hash import fingerprint_edits
 from trendwatch.llm.packing import pack
 from trendwatch.llm.piece_codec import encode_pieces
-from trendwatch.llm.quality import fit_quality, labelled_documents, score_quality
+from trendwatch.llm.quality import fit_quality, score_quality
 from trendwatch.llm.repeat_removal import remove_repeats
 from trendwatch.llm.simhash import simhash_components
 from trendwatch.llm.token_files import read_token_files, write_token_files
@@ -59,7 +59,7 @@ def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
-    model = fit_quality(labelled_documents(docs, read_table(spark, sf_dir, "labels")))
+    model = fit_quality(docs, read_table(spark, sf_dir, "labels"))
     rows = docs.select(F.col("doc_id"), (crc32_mod(F.col("doc_id"), 5) == 0).alias("held_out"), F.col("text").alias("_text"))
     return score_quality(rows, model).select("doc_id", "held_out", "score", "predicted")
 

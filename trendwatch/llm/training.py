@@ -6,17 +6,30 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
-def labelled_pieces(rows: DataFrame, label: str, text: str, order: Column, per_label: int, piece: int) -> list[tuple]:
-    """(label, piece of text) pairs: about ``per_label`` rows of each label, chosen by hash, and of each row one piece of
-    ``piece`` characters from a place chosen by hash. Rows chosen and their bytes are bounded by the parameters and the
-    number of labels; one count by label comes first. No choice depends on partitioning or row order.
-    """
-    counts = {r[label]: r["n"] for r in rows.groupBy(label).agg(F.count(F.lit(1)).alias("n")).collect()}
+def _unit(salt: str, order: Column) -> Column:
+    return F.pmod(F.xxhash64(F.lit(salt), order), F.lit(1 << 30)) / float(1 << 30)
+
+
+def label_counts(rows: DataFrame, label: str) -> dict:
+    return {r[label]: r["n"] for r in rows.groupBy(label).agg(F.count(F.lit(1)).alias("n")).collect()}
+
+
+def sampled(rows: DataFrame, label: str, order: Column, counts: dict, per_label: int) -> DataFrame:
+    """About ``per_label`` rows of each label, chosen by a hash of ``order``: independent of partitions and row order,
+    and bounded by the parameter and the number of labels."""
     if not counts:
-        return []
+        return rows.limit(0)
     share = F.create_map(*[x for k, n in counts.items() for x in (F.lit(k), F.lit(min(1.0, per_label / n)))])
-    unit = lambda salt: F.pmod(F.xxhash64(F.lit(salt), order), F.lit(1 << 30)) / float(1 << 30)
-    at = F.floor(unit("place") * F.greatest(F.lit(1), F.length(text) - piece + 1)).cast("int") + 1
-    chosen = rows.filter(unit("row") < F.element_at(share, F.col(label)))
-    found = chosen.select(F.col(label), F.substring(F.col(text), at, F.lit(piece)).alias("piece"), order.alias("o")).collect()
+    return rows.filter(_unit("row", order) < F.element_at(share, F.col(label)))
+
+
+def pieces(rows: DataFrame, label: str, text: str, order: Column, piece: int) -> list[tuple]:
+    """(label, piece) of sampled rows: ``piece`` characters from a place of the text chosen by hash."""
+    at = F.floor(_unit("place", order) * F.greatest(F.lit(1), F.length(text) - piece + 1)).cast("int") + 1
+    found = rows.select(F.col(label), F.substring(F.col(text), at, F.lit(piece)).alias("piece"), order.alias("o")).collect()
     return [(r[label], r["piece"]) for r in sorted(found, key=lambda r: (str(r[label]), r["o"], r["piece"]))]
+
+
+def labelled_pieces(rows: DataFrame, label: str, text: str, order: Column, per_label: int, piece: int) -> list[tuple]:
+    """Both steps for rows that carry label and text."""
+    return pieces(sampled(rows, label, order, label_counts(rows, label), per_label), label, text, order, piece)
