@@ -207,8 +207,9 @@ def _preparation() -> None:
     pivot_sql = "SELECT user_id, CAST(ts AS DATE) AS day, " + ", ".join(f"avg(CASE WHEN event_type = '{k}' THEN value END) AS {k}" for k in kinds) + " FROM events GROUP BY ALL"
     add("band_pivot", lambda s, d: prep.bands(t(s, d, "events"), kinds).select("user_id", "day", *[rnd(k).alias(k) for k in kinds]), f"SELECT user_id, day, " + ", ".join(f"{sql_rnd(k)} AS {k}" for k in kinds) + f" FROM ({pivot_sql}) q")
     add("normalized_difference", lambda s, d: prep.bands(t(s, d, "events"), kinds).select("user_id", "day", rnd(prep.normalized_difference(F.col("view"), F.col("purchase"))).alias("nd")), f"SELECT user_id, day, {sql_rnd('(view - purchase) / nullif(view + purchase, 0)')} AS nd FROM ({pivot_sql}) q")
+    clear = "event_type <> 'error'"
     add("cloud_mask", lambda s, d: prep.mask_invalid(t(s, d, "events").select(F.col("user_id").alias("series_id"), cubes.slot_of("ts", 86_400).alias("t"), "event_type", F.col("value").alias("y")), F.col("event_type") == "error").groupBy("series_id", "t").agg(F.count("y").alias("n_valid"), rnd(F.avg("y")).alias("y")),
-        f"SELECT CAST(user_id AS BIGINT) AS series_id, {cubes._slots('ts', 86_400)} AS t, count(CASE WHEN event_type <> 'error' THEN value END) AS n_valid, {sql_rnd(chr(97) + 'vg(CASE WHEN event_type <> ' + chr(39) + 'error' + chr(39) + ' THEN value END)')} AS y FROM events GROUP BY 1, 2")
+        f"SELECT CAST(user_id AS BIGINT) AS series_id, {cubes._slots('ts', 86_400)} AS t, count(CASE WHEN {clear} THEN value END) AS n_valid, {sql_rnd(f'avg(CASE WHEN {clear} THEN value END)')} AS y FROM events GROUP BY 1, 2")
     add("region_mask", lambda s, d: prep.restrict(sup(s, d), t(s, d, "supplier").filter("s_acctbal > 0").select(F.col("s_suppkey").alias("series_id"))).groupBy("series_id").agg(F.count(F.lit(1)).alias("n")),
         W + "SELECT series_id, count(*) AS n FROM cells WHERE series_id IN (SELECT s_suppkey FROM supplier WHERE s_acctbal > 0) GROUP BY series_id")
     add("prune_slices", lambda s, d: prep.prune_empty_slices(cubes.long_cube(s, d, "part_week").filter("series_id < 20")), f"WITH {cells_sql('part_week')} SELECT t, count(*) AS n_valid FROM cells WHERE series_id < 20 GROUP BY t")
