@@ -8,21 +8,16 @@ values to the driver brings a number of values fixed by the partition count, nev
 from __future__ import annotations
 
 import os
-import tempfile
 import uuid
 from collections.abc import Iterable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from trendwatch.sources.files import shared_root
 
-def shared_root(spark: SparkSession) -> str:
-    """The shared folder of the session; only where none is configured is a temporary one set up."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not root:
-        root = "file://" + tempfile.mkdtemp(prefix="trendwatch-shared-")
-        spark.sparkContext.setCheckpointDir(root)
-    return root.rstrip("/")
+
+UNKNOWN_BYTES = 1 << 50
 
 
 class Workspace:
@@ -69,10 +64,10 @@ def shuffle_partitions(spark: SparkSession) -> int:
 
 
 def partitions_for(df: DataFrame, bytes_each: int = 24 << 20) -> int:
-    """Partitions so that each holds about ``bytes_each`` of the scanned input (planner's size estimate)."""
+    """Partitions so that each holds about ``bytes_each`` of the scanned input (planner's size estimate); the session's
+    number where the planner knows no size, as over local rows or after joins."""
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    size = min(size, 1 << 50)
-    return max(1, shuffle_partitions(df.sparkSession), -(-size // bytes_each))
+    return max(1, shuffle_partitions(df.sparkSession), -(-size // bytes_each) if size < UNKNOWN_BYTES else 0)
 
 
 def fold_ascii(col: Column) -> Column:
