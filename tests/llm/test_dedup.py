@@ -31,7 +31,8 @@ def test_exact_dedup(spark, block, bits):
     assert all(r["doc_id"] == r["keep_id"] for r in got if r["kept"])
 
 
-def brute_repeats(data, length):
+def brute_repeats(data, length, whole=False):
+    """(bytes, removed, spans, sha-256 of what is left), or with ``whole`` what is left."""
     raw = [(t or "").encode() for _, t, *_ in data]
     count = collections.Counter(b[s : s + length] for b in raw for s in range(len(b) - length + 1))
     out = []
@@ -42,7 +43,7 @@ def brute_repeats(data, length):
                 cover[s : s + length] = b"\1" * length
         kept = bytes(x for x, c in zip(b, cover) if not c)
         spans = sum(1 for k in range(len(b)) if cover[k] and (k == 0 or not cover[k - 1]))
-        out.append((len(b), sum(cover), spans, hashlib.sha256(kept).hexdigest()))
+        out.append(kept if whole else (len(b), sum(cover), spans, hashlib.sha256(kept).hexdigest()))
     return out
 
 
