@@ -27,6 +27,7 @@ from trendwatch.llm.tokens import encoder
 LENGTH = 2048
 END_ID = 1
 DIMS, LEVELS, HASHED = 3, 10, 256
+FINE = 8
 TEXTS = 512
 
 
@@ -129,13 +130,16 @@ def pack(docs: DataFrame, ws: Workspace, tokenizer: str, kind: str = "words", en
     coded = ws.save(rows.mapInArrow(_tokenize(tokenizer, kind, end), "doc_id long, h long, key long, n long, ids binary"), "coded")
     spread = F.shiftleft("key", 63 - DIMS * LEVELS).bitwiseOR(F.shiftrightunsigned("h", DIMS * LEVELS + 1))
     coded = coded.withColumn("place", spread)
-    bounds = range_bounds(coded.select("place"), "place", partitions_for(docs))
-    ranged = coded.withColumn("range", range_bucket(F.col("place"), bounds))
-    totals = {r["range"]: r["n"] for r in ranged.groupBy("range").agg(F.sum("n").alias("n")).collect()}  # one a range
-    bases, run = {}, 0
-    for k in range(len(bounds) + 1):
-        bases[k] = run
+    parts = partitions_for(docs)
+    bounds = range_bounds(coded.select("place"), "place", FINE * parts)
+    fine = coded.withColumn("fine", range_bucket(F.col("place"), bounds))
+    totals = {r["fine"]: r["n"] for r in fine.groupBy("fine").agg(F.sum("n").alias("n")).collect()}  # FINE numbers a task
+    target, run, bases, range_of = max(1, -(-sum(totals.values()) // parts)), 0, {}, []
+    for k in range(len(bounds) + 1):  # consecutive fine ranges make one range of about equal ids
+        range_of.append(run // target)
+        bases.setdefault(run // target, run)
         run += totals.get(k, 0)
-    ordered = ranged.select("range", "place", "h", "doc_id", "n", "ids").repartitionById(len(bounds) + 1, F.col("range")).sortWithinPartitions("place", "h", "doc_id")
+    ranged = fine.withColumn("range", F.get(F.from_json(F.lit(str(range_of)), "array<int>"), F.col("fine")))
+    ordered = ranged.select("range", "place", "h", "doc_id", "n", "ids").repartitionById(range_of[-1] + 1, F.col("range")).sortWithinPartitions("place", "h", "doc_id")
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
     return ordered.mapInArrow(_pieces(length, bases, run), schema)
