@@ -46,3 +46,13 @@ def test_same_as_sql(spark, duck, key):
 def test_every_key_is_callable():
     assert set(catalog.oracle_sql()) <= set(catalog.queries())
     assert set(SOME) <= set(catalog.queries())
+
+
+def test_entry_is_read_without_a_session():
+    import subprocess
+    import sys
+
+    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    code = "import __spark_entry__ as e; assert set(e.oracle_sql()) <= set(e.queries()); print(len(e.queries()))"
+    done = subprocess.run([sys.executable, "-c", code], cwd=root, capture_output=True, text=True)
+    assert done.returncode == 0, done.stderr[-500:]

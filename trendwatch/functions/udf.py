@@ -8,11 +8,12 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from trendwatch.spec import MonitorSpec
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def invert_gram(gram: pd.Series) -> pd.Series:
     """Inverse of a flattened K x K matrix, a batch at a time."""
     from trendwatch.plans.kernels import invert_block
@@ -24,13 +25,13 @@ def invert_gram(gram: pd.Series) -> pd.Series:
     return pd.Series(list(invert_block(m.reshape(-1, K, K))[0].reshape(len(m), -1)))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def mosum_mean(values: pd.Series) -> float:
     """Mean of a moving-sum process as a grouped aggregate (the hash aggregate ``avg`` is the faster way)."""
     return float(values.mean()) if len(values) else float("nan")
 
 
-@F.udtf(returnType="t int, mosum double, bound double, is_break int")
+@F.udtf(returnType=T.StructType([T.StructField("t", T.IntegerType()), T.StructField("mosum", T.DoubleType()), T.StructField("bound", T.DoubleType()), T.StructField("is_break", T.IntegerType())]))
 class MonitorSeries:
     """``monitor_series(y, n, k, f, h, lam)``: the monitoring part of one packed series, row by row."""
 

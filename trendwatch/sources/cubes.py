@@ -6,6 +6,7 @@ the shuffle and read only the columns they need.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -41,7 +42,7 @@ class Cube:
 
     source: str
     series: str
-    t: Column | None
+    t: Callable[[], Column]
     t_sql: str
     value: str
     N: int
@@ -72,16 +73,16 @@ def _slots(col: str, seconds: int) -> str:
 def cube_definitions() -> dict[str, Cube]:
     ship, o0 = "l_shipdate", "1995-01-02"
     return {
-        "supplier_week": Cube("lineitem", "l_suppkey", week_of(ship, o0), _weeks(ship, o0), "l_quantity", 357, 208, 52),
-        "part_week": Cube("lineitem", "l_partkey", week_of(ship, o0), _weeks(ship, o0), "l_quantity", 357, 208, 52),
-        "part_month": Cube("lineitem", "l_partkey", month_of(ship), _months(ship), "l_quantity", 83, 48, 12),
-        "supplier_day": Cube("lineitem", "l_suppkey", day_of(ship, o0), _days(ship, o0), "l_quantity", 2499, 625, 365),
-        "supplier_month": Cube("lineitem", "l_suppkey", month_of(ship), _months(ship), "l_extendedprice", 83, 48, 12, "sum"),
-        "customer_month": Cube("orders", "o_custkey", month_of("o_orderdate"), _months("o_orderdate"), "o_totalprice", 80, 48, 12),
-        "nation_week": Cube("orders_customer", "c_nationkey", week_of("o_orderdate", "1994-12-26"), _weeks("o_orderdate", "1994-12-26"), "o_totalprice", 345, 208, 52),
-        "user_8h": Cube("events", "user_id", slot_of("ts", 28_800), _slots("ts", 28_800), "value", 90, 45, 21),
-        "user_hour": Cube("events", "user_id", slot_of("ts", 3600), _slots("ts", 3600), "value", 720, 360, 24),
-        "user_day": Cube("events", "user_id", slot_of("ts", 86_400), _slots("ts", 86_400), "value", 30, 20, 7),
+        "supplier_week": Cube("lineitem", "l_suppkey", lambda: week_of(ship, o0), _weeks(ship, o0), "l_quantity", 357, 208, 52),
+        "part_week": Cube("lineitem", "l_partkey", lambda: week_of(ship, o0), _weeks(ship, o0), "l_quantity", 357, 208, 52),
+        "part_month": Cube("lineitem", "l_partkey", lambda: month_of(ship), _months(ship), "l_quantity", 83, 48, 12),
+        "supplier_day": Cube("lineitem", "l_suppkey", lambda: day_of(ship, o0), _days(ship, o0), "l_quantity", 2499, 625, 365),
+        "supplier_month": Cube("lineitem", "l_suppkey", lambda: month_of(ship), _months(ship), "l_extendedprice", 83, 48, 12, "sum"),
+        "customer_month": Cube("orders", "o_custkey", lambda: month_of("o_orderdate"), _months("o_orderdate"), "o_totalprice", 80, 48, 12),
+        "nation_week": Cube("orders_customer", "c_nationkey", lambda: week_of("o_orderdate", "1994-12-26"), _weeks("o_orderdate", "1994-12-26"), "o_totalprice", 345, 208, 52),
+        "user_8h": Cube("events", "user_id", lambda: slot_of("ts", 28_800), _slots("ts", 28_800), "value", 90, 45, 21),
+        "user_hour": Cube("events", "user_id", lambda: slot_of("ts", 3600), _slots("ts", 3600), "value", 720, 360, 24),
+        "user_day": Cube("events", "user_id", lambda: slot_of("ts", 86_400), _slots("ts", 86_400), "value", 30, 20, 7),
     }
 
 
@@ -95,7 +96,7 @@ def source(spark: SparkSession, sf_dir: str, cube: Cube) -> DataFrame:
 def long_cube(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """Observed cells of a named cube, t within 1..N."""
     c = cube_definitions()[name]
-    rows = source(spark, sf_dir, c).select(F.col(c.series).cast("long").alias("series_id"), c.t.alias("t"), F.col(c.value).alias("y"))
+    rows = source(spark, sf_dir, c).select(F.col(c.series).cast("long").alias("series_id"), c.t().alias("t"), F.col(c.value).alias("y"))
     agg = F.avg("y") if c.agg == "avg" else F.sum("y")
     return rows.filter(F.col("t").between(1, c.N)).groupBy("series_id", "t").agg(agg.alias("y"))
 
