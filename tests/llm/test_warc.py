@@ -41,3 +41,26 @@ def test_hard_cases(spark):
     assert sorted((r["page_id"] or 0, r["record_type"]) for r in got) == [(0, "revisit"), (0, "revisit"), (3, "response"), (3, "response"), (3, "response")]
     none = pages(spark, ROWS[:1]).limit(0)
     assert read_warc(spark, write_warc(none, ws), ws).count() == 0
+
+
+@pytest.mark.parametrize("size", [1000, 16 << 20])
+def test_urls_longer_than_a_read(spark, size):
+    ws = Workspace(spark, "t")
+    rows = [(1, "a", "first"), (2, "u" * 200_000, "second"), (3, "data:WARC/1.0", "third"), (4, "v" * 70_000, BIG), (5, "w", BIG)]
+    got = {r["page_id"]: (r["url"], r["record_type"]) for r in read_warc(spark, write_warc(pages(spark, rows).coalesce(1), ws), ws, range_bytes=size).collect()}
+    assert got == {i: (u, "revisit" if i == 4 else "response") for i, u, _ in rows}
+
+
+@pytest.mark.parametrize("size", [64, 16 << 20])
+def test_broken_chain_is_an_error_and_a_cut_record_is_not(spark, tmp_path, size):
+    one = b"WARC/1.0\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:x-page:1>\r\nContent-Length: 23\r\n\r\nHTTP/1.1 200 OK\r\n\r\ntext\r\n\r\n"
+    for k, (rest, n) in enumerate([(b"", 1), (one[:60], 1), (one[:5], 1), (one[:-9], 1), (one, 2), (b"junk" * 50, None)]):
+        folder = tmp_path / str(k)
+        folder.mkdir()
+        (folder / "part-0").write_bytes(one + rest)
+        run = lambda: read_warc(spark, f"file://{folder}", Workspace(spark, "t"), range_bytes=size).collect()
+        if n is None:
+            with pytest.raises(Exception, match="no record at offset"):
+                run()
+        else:
+            assert len(run()) == n

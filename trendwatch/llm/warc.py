@@ -11,8 +11,9 @@ range to the offset where they leave it, and pointer jumping over these (reach d
 record of every range. Each range is then parsed from its true first record on.
 
 Cases: null html counts as empty, null url is an empty URI; line breaks in a url are escaped; null ids give records with
-an empty id; rows that repeat the id (and url) of a group's response are responses too; a record cut off by the end of
-its file isn't returned; an empty table gives an empty result; extra columns are ignored.
+an empty id; rows that repeat the id (and url) of a group's response are responses too; a header is read to its
+end however long it is; a record cut off by the end of its file isn't returned, and a chain that otherwise leads to no
+record is an error; an empty table gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -29,6 +30,7 @@ from trendwatch.llm.common import RangeReader, Workspace, list_files, shuffle_pa
 
 MAGIC = b"WARC/1.0\r\n"
 END = "\r\n\r\n"
+HEAD_END = END.encode()
 SMALLEST = 1000
 RANGE_BYTES = 16 << 20
 HEADER_BYTES = 64 << 10
@@ -64,18 +66,21 @@ def write_warc(pages: DataFrame, ws: Workspace, smallest: int = SMALLEST) -> str
     return path
 
 
-def _header(f: RangeReader, data: bytes, base: int, off: int) -> tuple[int, int] | None:
-    """(block start, end of the record) of a candidate at ``off``, or None where no header is."""
-    at = off - base
-    stop = data.find(b"\r\n\r\n", at, at + HEADER_BYTES)
-    if stop < 0 and at + HEADER_BYTES > len(data):
-        data, at = f.read(off, HEADER_BYTES), 0
-        stop = data.find(b"\r\n\r\n")
-    if stop < 0:
-        return None
+def _header(f: RangeReader, data: bytes, base: int, off: int, uri: str) -> tuple[int, int] | None:
+    """(block start, end of the record) of the record at ``off``; None where the file ends before its header does."""
+    at, size = off - base, HEADER_BYTES
+    stop = data.find(HEAD_END, at) if data.startswith(MAGIC, at) else -1
+    while stop < 0:  # not within what was read: growing steps, as far as the header goes
+        data, at = f.read(off, size), 0
+        if not data.startswith(MAGIC) and not MAGIC.startswith(data):
+            raise ValueError(f"no record at offset {off} of {uri}")
+        stop = data.find(HEAD_END)
+        if stop < 0 and len(data) < size:
+            return None
+        size *= 4
     found = _LENGTH.search(data, at, stop + 2)
     if not found:
-        return None
+        raise ValueError(f"no length in the record at offset {off} of {uri}")
     block = off + stop + 4 - at
     return block, block + int(found[1]) + 4
 
@@ -86,12 +91,20 @@ def _candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for uri, start, end in zip(*(b.column(i).to_pylist() for i in range(3))):
             f = RangeReader(uri)
             data = f.read(start, end - start + len(MAGIC) - 1)
-            offs = [start + m.start() for m in re.finditer(re.escape(MAGIC), data)]
+            offs = [m.start() for m in re.finditer(re.escape(MAGIC), data)]
+            step = HEADER_BYTES
+            while offs and data.find(HEAD_END, offs[-1]) < 0 and (more := f.read(start + len(data), step)):
+                data, step = data + more, step * 4
             leave: dict[int, int] = {}
-            for off in reversed(offs):
-                h = _header(f, data, start, off)
-                if h:
-                    leave[off] = leave.get(h[1], h[1])
+            stop, length, before = -1, None, len(data)
+            for at in reversed(offs):  # what was found for the place behind counts where nothing comes earlier
+                here = data.find(HEAD_END, at, before)
+                stop, length, before = here if here >= 0 else stop, _LENGTH.search(data, at, before) or length, at
+                if stop >= 0 and length and length.end() <= stop + 2:
+                    to = start + stop + 8 + int(length[1])
+                    leave[start + at] = leave.get(to, to)
+            if start == 0:
+                _header(f, data, 0, 0, uri)  # a file that doesn't begin with a record is refused
             f.close()
             yield pa.RecordBatch.from_arrays([pa.array([uri] * len(leave), pa.string()), pa.array(list(leave), pa.int64()), pa.array(list(leave.values()), pa.int64())], ["uri", "off", "to"])
 
@@ -129,7 +142,7 @@ def _records(with_payload: bool):
                 f, base, out = RangeReader(uri), off, []
                 data = f.read(off, end - off)
                 while off < end:
-                    h = _header(f, data, base, off)
+                    h = _header(f, data, base, off, uri)
                     if h is None:
                         break
                     if h[1] - base <= len(data):
@@ -148,6 +161,8 @@ def _records(with_payload: bool):
                         size, digest = len(payload), hashlib.sha1(payload).hexdigest()
                     out.append((_page(_field(head, b"WARC-Record-ID")), size, digest, kind, _page(_field(head, b"WARC-Refers-To")), (_field(head, b"WARC-Target-URI") or b"").decode(), payload.decode("utf-8", "replace") if with_payload else None, uri, off))
                     off = h[1]
+                else:
+                    _header(f, b"", off, off, uri)  # the chain goes on in another range: there is a record, or the file ends
                 f.close()
                 if out:
                     kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.int64()]
