@@ -25,6 +25,15 @@ def test_fingerprint_algebra():
     assert not (Fingerprint.of(a) == Fingerprint.of(b)) and Fingerprint.parse(both.text()) == both
 
 
+def test_likeness_of_very_repetitive_texts():
+    long = Fingerprint.of("word " * 70_000)
+    assert np.abs(long.sketch).max() == 69_996 and Fingerprint.parse(long.text()) == long
+    half = Fingerprint.of("word " * 35_000)
+    assert half.near(long) == pytest.approx(1 - (69_996 - 34_996) ** 2 / (69_996**2 + 34_996**2))
+    whole = Fingerprint.of("word " * 65_540)  # 65,536 shingles: a lane of 16 bits is zero again
+    assert whole.near(long) > 0.99 and half - half == Fingerprint()
+
+
 @pytest.mark.parametrize("data", [fx.rows(), fx.hard_rows(), fx.rows()[:1]])
 def test_edits(spark, data):
     got = fingerprint_edits(fx.documents(spark, data)).collect()

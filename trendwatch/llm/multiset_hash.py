@@ -2,8 +2,8 @@
 
 Each paragraph is hashed to a wide vector; a fingerprint is the sum of its paragraphs' vectors, lane by lane, modulo
 powers of two. So it doesn't depend on their order, and paragraphs are inserted and deleted by adding and subtracting.
-The vector has two parts: ``LANES`` uniform 32-bit lanes (modulo 2^32) decide equality, and ``SKETCH`` lanes (modulo
-2^16) to which every five-word shingle of the paragraph adds +1 or -1 in one lane chosen by its hash. The squared
+The vector has two parts: ``LANES`` uniform 32-bit lanes (modulo 2^32) decide equality, and ``SKETCH`` signed lanes (modulo
+2^32 too) to which every five-word shingle of the paragraph adds +1 or -1 in one lane chosen by its hash. The squared
 length of the difference of two sketches estimates the number of shingles in which two texts differ, whence a likeness
 between 0 and 1 (1 for equal fingerprints).
 
@@ -38,7 +38,7 @@ class Fingerprint:
 
     def __init__(self, exact: np.ndarray | None = None, sketch: np.ndarray | None = None):
         self.exact = np.zeros(LANES, np.uint32) if exact is None else exact
-        self.sketch = np.zeros(SKETCH, np.int16) if sketch is None else sketch
+        self.sketch = np.zeros(SKETCH, np.int32) if sketch is None else sketch
 
     @classmethod
     def of(cls, text: str) -> Fingerprint:
@@ -55,7 +55,7 @@ class Fingerprint:
         v = np.array(hashes, np.uint64)
         lane, sign = (v % np.uint64(SKETCH)).astype(np.int64), (v >> np.uint64(40) & np.uint64(1)).astype(np.float64) * 2 - 1
         total = np.bincount(lane, sign, SKETCH).astype(np.int64)
-        return cls(exact, total.astype(np.int16))
+        return cls(exact, total.astype(np.int32))
 
     def __add__(self, other: Fingerprint) -> Fingerprint:
         return Fingerprint(self.exact + other.exact, self.sketch + other.sketch)
@@ -69,19 +69,19 @@ class Fingerprint:
     __hash__ = None
 
     def text(self) -> str:
-        return base64.b64encode(self.exact.astype("<u4").tobytes() + self.sketch.astype("<i2").tobytes()).decode()
+        return base64.b64encode(self.exact.astype("<u4").tobytes() + self.sketch.astype("<i4").tobytes()).decode()
 
     @classmethod
     def parse(cls, text: str) -> Fingerprint:
         raw = base64.b64decode(text)
-        return cls(np.frombuffer(raw, "<u4", LANES).copy(), np.frombuffer(raw, "<i2", SKETCH, 4 * LANES).copy())
+        return cls(np.frombuffer(raw, "<u4", LANES).copy(), np.frombuffer(raw, "<i4", SKETCH, 4 * LANES).copy())
 
     def near(self, other: Fingerprint) -> float:
         if self == other:
             return 1.0
         square = lambda x: float((x.astype(np.float64) ** 2).sum())
         both = square(self.sketch) + square(other.sketch)
-        return min(1.0, max(0.0, 1 - square(self.sketch - other.sketch) / both)) if both else 0.0
+        return min(1.0, max(0.0, 1 - square(self.sketch.astype(np.float64) - other.sketch) / both)) if both else 0.0
 
 
 def _edit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
