@@ -231,12 +231,13 @@ def _preparation() -> None:
     add("scan_parquet", lambda s, d: t(s, d, "lineitem").groupBy("l_returnflag").agg(F.count(F.lit(1)).alias("n"), rnd(F.sum("l_quantity"), 2).alias("quantity")), f"SELECT l_returnflag, count(*) AS n, {sql_rnd('sum(l_quantity)', 2)} AS quantity FROM lineitem GROUP BY 1")
     add("scan_pruned", lambda s, d: t(s, d, "lineitem").filter("l_shipdate >= '2001-01-01'").groupBy("l_suppkey").agg(F.count(F.lit(1)).alias("n")), "SELECT l_suppkey, count(*) AS n FROM lineitem WHERE l_shipdate >= '2001-01-01' GROUP BY 1")
 
-    def cube_trip(s: SparkSession, d: str) -> DataFrame:
+    def cube_trip(s: SparkSession, d: str, tiles: list[int] | None = None) -> DataFrame:
         path = files.scratch(s, "cube")
         files.write_cube(st.pack(sup(s, d), 357), path, 8)
-        return st.unpack(files.read_cube(s, path, [0, 3])).select("series_id", "t", rnd("y").alias("y"))
+        return st.unpack(files.read_cube(s, path, tiles)).select("series_id", "t", rnd("y").alias("y"))
 
-    add("cube_roundtrip", cube_trip, W + f"SELECT series_id, t, {sql_rnd('y')} AS y FROM cells WHERE series_id % 8 IN (0, 3)")
+    add("cube_roundtrip_all", cube_trip, same)
+    add("cube_roundtrip", lambda s, d: cube_trip(s, d, [0, 3]), W + f"SELECT series_id, t, {sql_rnd('y')} AS y FROM cells WHERE series_id % 8 IN (0, 3)")
     for fmt in ("csv", "json", "orc"):
         add(f"io_roundtrip_{fmt}", lambda s, d, fmt=fmt: files.round_trip(sup(s, d), fmt).select("series_id", "t", rnd("y").alias("y")), same)
 
