@@ -8,7 +8,7 @@ from trendwatch import catalog
 DIR = "/root/testdata/sf0.001"
 
 
-@pytest.mark.parametrize("key", ["cube_roundtrip_all"])
+@pytest.mark.parametrize("key", ["cube_roundtrip_all", "missing_profile_by_slice", "text_word_counts"])
 def test_same_as_sql(spark, key):
     con = duckdb.connect()
     for f in os.listdir(DIR):

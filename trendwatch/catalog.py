@@ -225,6 +225,8 @@ def _preparation() -> None:
     add("chunk_profile", lambda s, d: prep.chunk_profile(cubes.long_cube(s, d, "part_week"), 357).select("chunk_id", "cells", "series", rnd("missing_share").alias("missing_share")),
         f"WITH {cells_sql('part_week')} SELECT CAST(series_id % 50 AS INT) AS chunk_id, count(*) AS cells, count(DISTINCT series_id) AS series, {sql_rnd('1 - count(*) / (count(DISTINCT series_id) * 357.0)')} AS missing_share FROM cells GROUP BY 1")
     add("missing_profile", lambda s, d: prep.missing_profile(sup(s, d), 357), W + "SELECT series_id, CAST(sum(n) AS BIGINT) AS n_valid, CAST(count(*) * 357 - sum(n) AS BIGINT) AS n_missing FROM (SELECT series_id, count(*) AS n FROM cells GROUP BY series_id) q GROUP BY ROLLUP (series_id)")
+    add("missing_profile_by_slice", lambda s, d: prep.missing_by_slice(sup(s, d), 357),
+        W + "SELECT series_id, CAST(NULL AS INT) AS t, count(*) AS n_valid, 357 - count(*) AS n_missing FROM cells GROUP BY series_id UNION ALL SELECT NULL, CAST(i AS INT), count(c.t), (SELECT count(DISTINCT series_id) FROM cells) - count(c.t) FROM range(1, 358) r(i) LEFT JOIN cells c ON c.t = i GROUP BY i")
     add("pack_series", lambda s, d: st.pack(sup(s, d), 357).select("series_id", F.size("y").alias("n"), F.size(F.filter("y", lambda v: v.isNotNull())).alias("n_valid"), rnd(F.get("y", F.lit(0))).alias("y1")), W + f"SELECT series_id, 357 AS n, CAST(count(*) AS INT) AS n_valid, {sql_rnd('max(CASE WHEN t = 1 THEN y END)')} AS y1 FROM cells GROUP BY series_id")
     add("unpack_series", lambda s, d: st.unpack(st.pack(sup(s, d), 357)).select("series_id", "t", rnd("y").alias("y")), W + f"SELECT series_id, t, {sql_rnd('y')} AS y FROM cells")
     same = W + f"SELECT series_id, t, {sql_rnd('y')} AS y FROM cells"
@@ -328,6 +330,7 @@ def _functions() -> None:
     add("summary_json", lambda s, d: st.blocked(sup(s, d), S).select(F.to_json(F.struct("series_id", "first_break_t", "n_breaks")).alias("j")).select(F.from_json("j", kind).alias("r")).select("r.*"), _paths_sql(S, "SELECT series_id, CAST(first_break_t AS INT) AS first_break_t, CAST(n_breaks AS INT) AS n_breaks FROM summary"))
     add("tile_names", lambda s, d: t(s, d, "supplier").select("s_suppkey", F.concat_ws("_", F.lit("tile"), F.lpad(F.pmod("s_suppkey", F.lit(8)).cast("string"), 3, "0"), F.lower(F.substring("s_name", 1, 4))).alias("tile")), "SELECT s_suppkey, 'tile_' || lpad(CAST(s_suppkey % 8 AS VARCHAR), 3, '0') || '_' || lower(substr(s_name, 1, 4)) AS tile FROM supplier")
     add("text_line_stats", lambda s, d: t(s, d, "documents").select("lang", F.size(F.split("text", "\n")).cast("long").alias("lines"), F.char_length("text").cast("long").alias("chars")).groupBy("lang").agg(F.count(F.lit(1)).alias("n"), F.sum("lines").alias("lines"), F.sum("chars").alias("chars")), "SELECT lang, count(*) AS n, CAST(sum(len(string_split(text, chr(10)))) AS BIGINT) AS lines, CAST(sum(length(text)) AS BIGINT) AS chars FROM documents GROUP BY 1")
+    add("text_word_counts", lambda s, d: t(s, d, "documents").select("lang", F.regexp_count("text", F.lit(r"[^ \t\n\r]+")).cast("long").alias("words")).groupBy("lang").agg(F.count(F.lit(1)).alias("n"), F.sum("words").alias("words")), r"SELECT lang, count(*) AS n, CAST(sum(len(regexp_extract_all(text, '[^ \t\n\r]+'))) AS BIGINT) AS words FROM documents GROUP BY 1")
     S1 = MonitorSpec(n=208, N=357, freq=52, k=1, lam=2.0)
 
     def inverted(s: SparkSession, d: str) -> DataFrame:

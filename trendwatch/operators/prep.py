@@ -55,6 +55,16 @@ def missing_profile(cells: DataFrame, N: int) -> DataFrame:
     return one.rollup("series_id").agg(F.sum("n_valid").alias("n_valid"), (F.count(F.lit(1)) * N - F.sum("n_valid")).alias("n_missing"))
 
 
+def missing_by_slice(cells: DataFrame, N: int) -> DataFrame:
+    """Valid and missing cells of each series (t NULL) and of each of the N times (series_id NULL), empty times included."""
+    n_valid = F.count(F.when(valid(), 1)).alias("n_valid")
+    one = cells.groupBy("series_id").agg(n_valid)
+    calendar = cells.sparkSession.range(1, N + 1).select(F.col("id").cast("int").alias("t"))
+    by_t = calendar.join(cells.groupBy("t").agg(n_valid), "t", "left").select("t", F.coalesce("n_valid", F.lit(0).cast("long")).alias("n_valid"))
+    slices = by_t.crossJoin(one.agg(F.count(F.lit(1)).alias("series"))).select(F.lit(None).cast("long").alias("series_id"), "t", "n_valid", (F.col("series") - F.col("n_valid")).alias("n_missing"))
+    return one.select("series_id", F.lit(None).cast("int").alias("t"), "n_valid", (F.lit(N).cast("long") - F.col("n_valid")).alias("n_missing")).unionByName(slices)
+
+
 def history(df: DataFrame, column: str, start) -> DataFrame:
     return df.filter(F.col(column) < F.lit(start))
 
