@@ -1,4 +1,4 @@
-"""Cost measures: worst-case operations from sizes, memory traffic, rates and speed-ups."""
+"""Cost measures: worst-case operations from sizes, memory traffic and rates."""
 
 from __future__ import annotations
 
