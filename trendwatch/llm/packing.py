@@ -22,13 +22,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trendwatch.llm.common import Workspace, partitions_for, range_bounds, range_bucket
-from trendwatch.llm.tokens import encoder
+from trendwatch.llm.tokens import encoder, slices
 
 LENGTH = 2048
 END_ID = 1
 DIMS, LEVELS, HASHED = 3, 10, 256
 FINE = 8
-TEXTS = 512
 
 
 def hilbert(cells: np.ndarray, levels: int) -> np.ndarray:
@@ -72,15 +71,14 @@ def curve_keys(ids: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     return hilbert(cell, LEVELS)
 
 
-def _tokenize(tokenizer: str, kind: str, end: int):
+def _tokenize(tokenizer: str, end: int, plain_specials: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = encoder(tokenizer, kind)
+        enc = encoder(tokenizer, plain_specials)
         for b in batches:
-            for lo in range(0, b.num_rows, TEXTS):
-                s = b.slice(lo, TEXTS)
-                ids, n = enc.encode(s.column("_text").to_pylist(), end)
+            for s in slices(b, "_text"):
+                ids, n = enc.encode(s.column("_text"), end)
                 key = curve_keys(ids, n)
-                raw = ids.astype("<u2" if enc.tok.get_vocab_size() <= 1 << 16 else "<u4").tobytes()
+                raw = ids.astype("<u2" if enc.dtype == np.uint16 else "<u4").tobytes()
                 off = np.append(0, np.cumsum(n)) * (len(raw) // max(1, len(ids)))
                 blob = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(n), [None, pa.py_buffer(off.astype(np.int64)), pa.py_buffer(raw)]).cast(pa.binary())
                 yield pa.RecordBatch.from_arrays([s.column("_id"), s.column("_h"), pa.array(key), pa.array(n), blob], ["doc_id", "h", "key", "n", "ids"])
@@ -123,11 +121,11 @@ def _pieces(length: int, bases: dict[int, int], total: int):
     return run
 
 
-def pack(docs: DataFrame, ws: Workspace, tokenizer: str, kind: str = "words", end: int = END_ID, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def pack(docs: DataFrame, ws: Workspace, tokenizer: str, end: int = END_ID, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", plain_specials: bool = False) -> DataFrame:
     """Per piece ``doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset``."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     rows = docs.select(F.col(id_col).cast("long").alias("_id"), text.alias("_text"), F.xxhash64(F.col(id_col), text).alias("_h"))
-    coded = ws.save(rows.mapInArrow(_tokenize(tokenizer, kind, end), "doc_id long, h long, key long, n long, ids binary"), "coded")
+    coded = ws.save(rows.mapInArrow(_tokenize(tokenizer, end, plain_specials), "doc_id long, h long, key long, n long, ids binary"), "coded")
     spread = F.shiftleft("key", 63 - DIMS * LEVELS).bitwiseOR(F.shiftrightunsigned("h", DIMS * LEVELS + 1))
     coded = coded.withColumn("place", spread)
     parts = partitions_for(docs)

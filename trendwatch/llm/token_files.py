@@ -25,12 +25,11 @@ from pyspark.sql import functions as F
 
 from trendwatch.llm import simple8b
 from trendwatch.llm.common import RangeReader, Workspace, partitions_for, range_bounds, range_bucket, shuffle_partitions, write_file
-from trendwatch.llm.tokens import encoder
+from trendwatch.llm.tokens import encoder, slices
 
 MAGIC = b"TWS8IDS1"
 END_ID = 2
 FILE_IDS = 4 << 20
-TEXTS = 512
 
 
 def pack_file(doc_ids: list[int | None], sizes: np.ndarray, ids: np.ndarray, block: int = simple8b.BLOCK) -> list[bytes]:
@@ -58,9 +57,9 @@ def unpack_file(data: bytes) -> tuple[list[int | None], np.ndarray, np.ndarray]:
     return [int(d) if k else None for d, k in zip(plain, known)], sizes, ids.astype(np.uint32)
 
 
-def _write(folder: str, tokenizer: str, kind: str, end: int, file_ids: int):
+def _write(folder: str, tokenizer: str, end: int, file_ids: int, plain_specials: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc, part, number = encoder(tokenizer, kind), TaskContext.get().partitionId(), 0
+        enc, part, number = encoder(tokenizer, plain_specials), TaskContext.get().partitionId(), 0
         docs: list = []
         sizes: list = []
         ids: list = []
@@ -78,9 +77,8 @@ def _write(folder: str, tokenizer: str, kind: str, end: int, file_ids: int):
             return pa.RecordBatch.from_pylist([row], pa.schema([("range", pa.int32()), ("number", pa.int32()), ("uri", pa.string()), ("ids", pa.int64())]))
 
         for b in batches:
-            for lo in range(0, b.num_rows, TEXTS):
-                s = b.slice(lo, TEXTS)
-                got, n = enc.encode(s.column("_text").to_pylist(), end)
+            for s in slices(b, "_text"):
+                got, n = enc.encode(s.column("_text"), end)
                 docs.extend(s.column("_id").to_pylist())
                 sizes.append(n)
                 ids.append(got)
@@ -106,13 +104,13 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array(start + edge[:-1]), pa.array(sizes), pa.array(crc, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
 
-def write_token_files(docs: DataFrame, ws: Workspace, tokenizer: str, kind: str = "bytes", end: int = END_ID, id_col: str = "doc_id", text_col: str = "text", file_ids: int = FILE_IDS) -> DataFrame:
+def write_token_files(docs: DataFrame, ws: Workspace, tokenizer: str, end: int = END_ID, id_col: str = "doc_id", text_col: str = "text", file_ids: int = FILE_IDS, plain_specials: bool = False) -> DataFrame:
     """Write the files; a row for each: ``range, number, uri, ids, start`` (ids of all documents before the file)."""
     rows = docs.select(F.col(id_col).cast("long").alias("_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("_text"))
     bounds = range_bounds(rows.select("_id"), "_id", partitions_for(docs))
     dealt = rows.withColumn("range", range_bucket(F.col("_id"), bounds)).repartitionById(len(bounds) + 1, F.col("range"))
     ordered = dealt.sortWithinPartitions(F.col("_id").asc_nulls_first(), F.xxhash64("_text")).select("_id", "_text")
-    files = ws.save(ordered.mapInArrow(_write(ws.path("files"), tokenizer, kind, end, file_ids), "range int, number int, uri string, ids long"), "manifest")
+    files = ws.save(ordered.mapInArrow(_write(ws.path("files"), tokenizer, end, file_ids, plain_specials), "range int, number int, uri string, ids long"), "manifest")
     totals = {r["range"]: r["ids"] for r in files.groupBy("range").agg(F.sum("ids").alias("ids")).collect()}  # one a range
     bases, run = [], 0
     for k in range(len(bounds) + 1):
