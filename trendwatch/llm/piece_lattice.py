@@ -16,6 +16,7 @@ import re
 from functools import lru_cache
 
 import numpy as np
+import pyarrow as pa
 
 BLANK = "▁"
 Edge = tuple[int, int, int]  # start, end, piece (-1: a character by its bytes)
@@ -33,7 +34,8 @@ class Pieces:
         self.ids = {p: i for i, p in enumerate(self.name) if not odd(i)}
         self.score = {p: self.sp.get_score(i) for p, i in self.ids.items()}
         self.byte = {int(self.name[i][3:5], 16): i for i in range(n) if self.sp.is_byte(i)}
-        self.byte_value = {i: b for b, i in self.byte.items()}
+        values = {i: bytes([b]) for b, i in self.byte.items()}
+        self.bytes_of = pa.array([values.get(i, p.replace(BLANK, " ").encode() if p in self.ids else b"") for i, p in enumerate(self.name)], pa.large_binary())
         if any(_WORD.search(p, 1) for p in self.ids):
             raise ValueError("pieces of this vocabulary cross the starts of words")
         self.longest = max(map(len, self.ids))
@@ -102,34 +104,11 @@ class Pieces:
     def expand(self, text: str, edges: list[Edge]) -> list[int]:
         return [i for s, e, p in edges for i in ([p] if p >= 0 else [self.byte[b] for b in text[s:e].encode()])]
 
-    def encode_words(self, words: list[str]) -> list[list[int]]:
-        """Ids of units that begin with a blank: the library puts that blank before each text itself."""
-        found = self.sp.encode([w[1:].replace(BLANK, " ") for w in words], num_threads=1)
-        return [f if len(w) > 1 else [self.ids[BLANK]] for w, f in zip(words, found)]
-
-    def decode(self, ids: list[int], first: bool) -> str:
-        """Text of a chunk's ids; the blank that the encoder put before the text goes with the first chunk."""
-        raw, run = [], []
-        for i in ids:
-            if i in self.byte_value:
-                run.append(self.byte_value[i])
-            else:
-                if run:
-                    raw.append(bytes(run).decode("utf-8", "replace"))
-                    run = []
-                raw.append(self.name[i])
-        if run:
-            raw.append(bytes(run).decode("utf-8", "replace"))
-        text = "".join(raw).replace(BLANK, " ")
-        return text[1:] if first else text
-
-
-def units(text: str) -> list[str]:
-    """A normalised text from word start to word start."""
-    cuts = [m.start() for m in _WORD.finditer(text)]
-    if not cuts or cuts[0]:
-        cuts.insert(0, 0)
-    return [text[a:b] for a, b in zip(cuts, [*cuts[1:], len(text)])]
+    def decode(self, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(bytes of all ids one after another, their edges): a gather over the vocabulary's bytes."""
+        found = self.bytes_of.take(pa.array(ids, pa.int32()))
+        edge = np.frombuffer(found.buffers()[1], np.int64)[: len(ids) + 1] if len(ids) else np.zeros(1, np.int64)
+        return np.frombuffer(found.buffers()[2] or b"", np.uint8), edge
 
 
 def product(a: list[int], b: list[int]) -> list[int]:

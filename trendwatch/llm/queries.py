@@ -12,7 +12,7 @@ from trendwatch.llm.exact_dedup import exact_dedup
 from trendwatch.llm.language import identify_languages
 from trendwatch.llm.multiset_hash import fingerprint_edits
 from trendwatch.llm.packing import pack
-from trendwatch.llm.piece_codec import encode_pieces
+from trendwatch.llm.piece_codec import encode_digests
 from trendwatch.llm.quality import fit_quality, score_quality
 from trendwatch.llm.repeat_removal import remove_repeats
 from trendwatch.llm.simhash import simhash_components
@@ -72,7 +72,7 @@ def tokenizer_file(name: str) -> str:
 
 def op5_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
-    return encode_pieces(docs, Workspace(spark, "op5"), tokenizer_file("piece_bpe_32k.model"), with_ids=False).drop("ids")
+    return encode_digests(docs, Workspace(spark, "op5"), tokenizer_file("piece_bpe_32k.model"))
 
 
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
