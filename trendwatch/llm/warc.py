@@ -2,7 +2,7 @@
 
 Writing: one record a page, an HTTP response block with the page's bytes. Of equal payloads of at least ``smallest``
 bytes the one with the largest id is a response, the others are revisit records (identical payload digest) that refer
-to it. Records are written by Spark's own text sink (record terminator as line separator), so the commit protocol holds.
+to it; payloads are told apart by SHA-256 (two payloads of one SHA-1 are public). Records are written by Spark's own text sink (record terminator as line separator), so the commit protocol holds.
 
 Reading: files are read in byte ranges by any number of tasks. A range's task looks for record magic and takes every
 place with a well-formed header as a candidate; the candidate's lengths give its successor's offset. Magic inside a
@@ -42,11 +42,11 @@ def warc_records(pages: DataFrame, ws: Workspace, smallest: int = SMALLEST) -> D
     """Column ``value``: each page's record without its terminator."""
     page, html = F.col("page_id"), F.coalesce(F.col("html").cast("string"), F.lit(""))
     url = F.regexp_replace(F.regexp_replace(F.coalesce(F.col("url").cast("string"), F.lit("")), "\r", "%0D"), "\n", "%0A")
-    rows = pages.select(page.cast("long").alias("page_id"), url.alias("url"), html.alias("html")).withColumns({"digest": F.sha1("html"), "bytes": F.octet_length("html")})
+    rows = pages.select(page.cast("long").alias("page_id"), url.alias("url"), html.alias("html")).withColumns({"digest": F.sha1("html"), "same": F.sha2("html", 256), "bytes": F.octet_length("html")})
     me = F.struct("page_id", "url")
-    groups = rows.filter(F.col("bytes") >= smallest).groupBy("digest", "bytes").agg(F.max(me).alias("best"), F.count(F.lit(1)).alias("n"))
-    groups = ws.save(groups.filter("n > 1").select("digest", "bytes", "best"), "repeated-payloads")  # written: its size decides how it is joined
-    joined = rows.join(groups, ["digest", "bytes"], "left")
+    groups = rows.filter(F.col("bytes") >= smallest).groupBy("same").agg(F.max(me).alias("best"), F.count(F.lit(1)).alias("n"))
+    groups = ws.save(groups.filter("n > 1").select("same", "best"), "repeated-payloads")  # written: its size decides how it is joined
+    joined = rows.join(groups, "same", "left")
     revisit = F.col("best").isNotNull() & ~me.eqNullSafe(F.col("best"))
     http = F.concat(F.lit("HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: "), F.col("bytes").cast("string"), F.lit(END))
     block = F.when(revisit, http).otherwise(F.concat(http, F.col("html")))
