@@ -3,7 +3,8 @@
 Windows of a fixed number of bytes; filters of several widths over the (case-folded) bytes, whose responses come from
 tables of byte pairs and are added; maximum over the window; one linear layer and softmax. A text's language has the
 largest sum of log-probabilities over all its windows, so whole texts count. Training sees a bounded sample: about
-``per_label`` rows of each language, one piece each.
+``per_label`` rows of each language (of the 512 most frequent ones, should there be more), one piece of ``piece`` bytes each, all of it ``epochs`` times; so the number of
+steps grows with the languages and with nothing else.
 
 Cases: null text, empty text or text without a letter is ``und`` with score 0; with no labelled row every text is
 ``und``; short texts are one padded window; repeated rows, null ids and extra columns change nothing; an empty table
@@ -29,13 +30,15 @@ WIDTHS = (2, 3, 4)
 FILTERS = 16
 PER_LABEL = 1500
 PIECE = 2048
-CLASSES = 64
+CLASSES = 145
+EPOCHS = 2
 _LETTER = regex.compile(r"\p{L}")
 
 
 def _fold() -> np.ndarray:
-    """Byte -> class: letters without case, one class of digits, a few of marks, upper bytes by their low five bits."""
-    table = np.zeros(256, np.uint8)
+    """Byte -> class: letters without case, one class of digits, a few of marks; bytes that begin a character keep a class
+    each (they tell scripts apart), and so do those that continue one, but for case in the Latin block."""
+    table = np.full(256, 29, np.uint8)
     for b in range(256):
         c = chr(b)
         if c.isascii() and c.isalpha():
@@ -44,12 +47,10 @@ def _fold() -> np.ndarray:
             table[b] = 27
         elif b in (32, 9, 10, 13):
             table[b] = 28
-        elif b < 128:
-            table[b] = 29
-        elif b >= 0xC0:
-            table[b] = 30 if b == 0xC3 else 31
-        else:
-            table[b] = 32 + b % 32
+        elif 0x80 <= b < 0xC0:
+            table[b] = 30 + b % 64
+        elif 0xC2 <= b < 0xF5:
+            table[b] = 94 + b - 0xC2
     return table
 
 
@@ -115,7 +116,7 @@ def cut_windows(raw: np.ndarray) -> np.ndarray:
     return np.lib.stride_tricks.sliding_window_view(c, WINDOW)[starts]
 
 
-def train(sample: list[tuple[str, str]], epochs: int = 6, batch: int = 32, rate: float = 0.01, seed: int = 3) -> LanguageModel | None:
+def train(sample: list[tuple[str, str]], epochs: int = EPOCHS, batch: int = 32, rate: float = 0.01, seed: int = 3) -> LanguageModel | None:
     """Adam on cross-entropy; the gradient of the maximum goes to the bytes where it was met."""
     labels = sorted({y for y, _ in sample})
     if not labels:
@@ -127,11 +128,8 @@ def train(sample: list[tuple[str, str]], epochs: int = 6, batch: int = 32, rate:
     m = LanguageModel(labels, [rng.normal(0, 0.3, (w, CLASSES, FILTERS)) for w in WIDTHS], rng.normal(0, 0.1, (len(WIDTHS) * FILTERS + 1, len(labels))))
     params = [*m.tables, m.dense]
     first, second, step = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params], 0
-    most = max(1, 24_000 // batch)  # steps are bounded whatever the sample
     for _ in range(epochs):
         for k in np.array_split(rng.permutation(len(x)), max(1, len(x) // batch)):
-            if step >= most:
-                break
             step += 1
             pooled, where = m.pooled(x[k])
             h = np.maximum(pooled, 0)
@@ -189,11 +187,11 @@ def _predict(model_of):
     return run
 
 
-def identify_languages(docs: DataFrame, per_label: int = PER_LABEL, piece: int = PIECE) -> DataFrame:
+def identify_languages(docs: DataFrame, per_label: int = PER_LABEL, piece: int = PIECE, epochs: int = EPOCHS) -> DataFrame:
     """Per row ``doc_id, held_out, lang_pred, score``; learns from rows whose crc32 of the id modulo 4 is not 2."""
     rows = docs.select(F.col("doc_id").cast("long").alias("_id"), F.col("text").cast("string").alias("_text"), F.col("lang").cast("string").alias("lang"))
     rows = rows.withColumn("held_out", crc32_mod(F.col("_id"), 4) == 2)
     learn = rows.filter(~F.col("held_out") & F.col("lang").isNotNull() & (F.length("_text") > 0))
-    model = train(labelled_pieces(learn, "lang", "_text", F.coalesce(F.xxhash64("_id", "_text"), F.lit(0)), per_label, piece))
+    model = train(labelled_pieces(learn, "lang", "_text", F.coalesce(F.xxhash64("_id", "_text"), F.lit(0)), per_label, piece), epochs)
     shared = docs.sparkSession.sparkContext.broadcast(model)
     return rows.select("_id", "_text", "held_out").mapInArrow(_predict(lambda: shared.value), "doc_id long, held_out boolean, lang_pred string, score double")

@@ -10,13 +10,18 @@ def _unit(salt: str, order: Column) -> Column:
     return F.pmod(F.xxhash64(F.lit(salt), order), F.lit(1 << 30)) / float(1 << 30)
 
 
-def label_counts(rows: DataFrame, label: str) -> dict:
-    return {r[label]: r["n"] for r in rows.groupBy(label).agg(F.count(F.lit(1)).alias("n")).collect()}
+MAX_LABELS = 512
+
+
+def label_counts(rows: DataFrame, label: str, most: int = MAX_LABELS) -> dict:
+    """Rows of each label, for the ``most`` labels with most rows (ties by the label): a dirty column has no bound."""
+    counts = rows.groupBy(label).agg(F.count(F.lit(1)).alias("n")).orderBy(F.col("n").desc(), label).limit(most)
+    return {r[label]: r["n"] for r in counts.collect()}
 
 
 def sampled(rows: DataFrame, label: str, order: Column, counts: dict, per_label: int) -> DataFrame:
     """About ``per_label`` rows of each label, chosen by a hash of ``order``: independent of partitions and row order,
-    and bounded by the parameter and the number of labels."""
+    and bounded by the parameter and the number of labels; rows of labels that aren't counted are left out."""
     if not counts:
         return rows.limit(0)
     share = F.create_map(*[x for k, n in counts.items() for x in (F.lit(k), F.lit(min(1.0, per_label / n)))])
