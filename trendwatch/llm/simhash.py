@@ -33,6 +33,7 @@ SHINGLE_WORDS = 4
 RADIUS = 4
 BUCKET_CAP = 4096
 SEED = 42
+SLOTS = 64
 
 
 def fingerprint(text: bytes, words: int = SHINGLE_WORDS) -> int:
@@ -158,7 +159,10 @@ def simhash_components(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", t
     distinct = ws.save(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "distinct")
     edges = near_pairs_forest(distinct.select("fp"), ws, radius, bucket_cap)
     roots = ws.save(connected_components(edges, ws), "roots")
-    placed = distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    least = placed.groupBy("root").agg(F.min("least").alias("component_id"))
-    labels = ws.save(placed.join(least, "root").select("fp", "component_id"), "labels")
+    slot = F.pmod(F.xxhash64("fp"), F.lit(SLOTS)).alias("slot")  # a component may hold very many fingerprints
+    placed = ws.save(distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"), slot), "placed")
+    some = ws.save(placed.groupBy("root", "slot").agg(F.min("least").alias("least")), "slots")
+    least = ws.save(some.groupBy("root").agg(F.min("least").alias("component_id")), "least")
+    by_slot = ws.save(some.select("root", "slot").join(least, "root"), "slot-labels")
+    labels = ws.save(placed.join(by_slot, ["root", "slot"]).select("fp", "component_id"), "labels")
     return prints.join(labels, "fp").select("doc_id", "fp", "component_id")
