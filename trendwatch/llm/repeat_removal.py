@@ -10,9 +10,12 @@ symbols. Here the collection is first cut, without loss, into groups in which eq
    updated (``columnwise``). Between the steps lie sequential tables in the shared folder;
 3. starts found are merged into removed runs by document.
 
-All comparison is of bytes; hashes only route. Windows that repeat inside one document are settled where the document
-is read. An anchor with more than ``group_cap`` windows (memory of one task) is settled in the exact other way: the
-128-bit hashes of its strings are counted with partial aggregation, so no task meets a whole hot group.
+Within a group all comparison is of bytes; hashes only route. Windows that repeat inside one document are settled, by
+bytes, where the document is read. An anchor with more than ``group_cap`` windows (memory of one task) is split: its
+strings are told apart by their SHA-256 (the identity exact dedup uses for whole texts), counted with partial
+aggregation, so no task meets a whole hot group and no string is left out.
+
+``min_words``: only removed runs of at least so many words (``[^\\x20\\x09-\\x0D]+``) go, shorter ones stay; 0 removes all.
 
 Cases: null text counts as empty; texts shorter than ``length`` are left alone; repeated rows and repeated or null ids
 are documents of their own, so each copy of a long text is removed wholly; an empty table gives an empty result; extra
@@ -22,6 +25,7 @@ columns are ignored. Kept bytes may start or end inside a character: ``kept_text
 from __future__ import annotations
 
 import hashlib
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,6 +39,8 @@ from trendwatch.llm.common import Workspace, keyed, partitions_for
 LENGTH = 400
 GROUP_CAP = 65_536
 BLOCK_WINDOWS = 16_384
+STRINGS = 1 << 17
+_WORD = re.compile(rb"[^\x20\x09-\x0d]+")
 
 _ANCHORS = "rk long, h long, p int, first int, last int"
 _WINDOWS = "h long, rk long, p int, first int, win binary"
@@ -130,14 +136,24 @@ def _construct(length: int, block: int):
     return run
 
 
-def _string_hashes(length: int):
+def _string_digests(length: int):
+    """SHA-256 of every string of the windows, a bounded number of strings a batch."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sha = hashlib.sha256
         for b in batches:
-            for h, rk, p, first, win in zip(*(b.column(i).to_pylist() for i in range(5))):
-                raw = np.frombuffer(win, np.uint8)
-                one, two = (windows.window_hash(raw, length, k).view(np.int64) for k in (1, 2))
-                n = len(one)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, rk)), pa.array((first + np.arange(n)).astype(np.int32)), pa.array(one), pa.array(two)], ["rk", "first", "s1", "s2"])
+            rk, first, win = (b.column(k).to_pylist() for k in ("rk", "first", "win"))
+            lo = 0
+            while lo < len(win):
+                hi, held = lo, 0
+                while hi < len(win) and held < STRINGS:
+                    held += len(win[hi]) - length + 1
+                    hi += 1
+                count = [len(w) - length + 1 for w in win[lo:hi]]
+                digests = [sha(w[k : k + length]).digest() for w, n in zip(win[lo:hi], count) for k in range(n)]
+                starts = np.concatenate([np.arange(f, f + n) for f, n in zip(first[lo:hi], count)])
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(np.array(rk[lo:hi], np.int64), count)), pa.array(starts.astype(np.int32)), pa.array(digests, pa.binary())], ["rk", "first", "digest"])
+                lo = hi
 
     return run
 
@@ -158,15 +174,15 @@ def repeated_runs(rows: DataFrame, ws: Workspace, length: int = LENGTH, group_ca
     groups = cut(often.filter(F.col("n") <= group_cap)).repartition(parts, "h").sortWithinPartitions("h")
     out = known.unionByName(groups.mapInArrow(_construct(length, block), _RUNS))
     if hot:
-        strings = ws.save(cut(often.filter(F.col("n") > group_cap)).mapInArrow(_string_hashes(length), "rk long, first int, s1 long, s2 long"), "hot-strings")
-        twice = ws.save(strings.groupBy("s1", "s2").agg(F.count(F.lit(1)).alias("n")).filter("n > 1"), "hot-twice")
-        out = out.unionByName(strings.join(twice, ["s1", "s2"], "left_semi").select("rk", "first", F.col("first").alias("last")))
+        strings = ws.save(cut(often.filter(F.col("n") > group_cap)).mapInArrow(_string_digests(length), "rk long, first int, digest binary"), "hot-strings")
+        twice = ws.save(strings.groupBy("digest").agg(F.count(F.lit(1)).alias("n")).filter("n > 1"), "hot-twice")
+        out = out.unionByName(strings.join(twice, "digest", "left_semi").select("rk", "first", F.col("first").alias("last")))
     out = ws.save(out, "runs")
     ws.drop(often, found)
     return out
 
 
-def _apply(length: int, with_text: bool, more: bool):
+def _apply(length: int, min_words: int, with_text: bool, more: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             raw, off = windows.text_buffer(b.column("_text"))
@@ -185,6 +201,8 @@ def _apply(length: int, with_text: bool, more: bool):
                     a, z = a[o], np.maximum.accumulate(z[o])
                     new = np.flatnonzero(np.append(True, a[1:] > z[:-1]))
                     for s, e in zip(a[new], np.append(z[new[1:] - 1], z[-1])):
+                        if min_words and len(_WORD.findall(data, int(s), int(e))) < min_words:
+                            continue
                         own.append({"start": int(s), "end": int(e)})
                         kept.append(data[pos:s])
                         gone += int(e - s)
@@ -204,7 +222,7 @@ def _apply(length: int, with_text: bool, more: bool):
     return run
 
 
-def remove_repeats(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, group_cap: int = GROUP_CAP, block: int = BLOCK_WINDOWS, with_text: bool = True, carry: tuple[str, ...] = ()) -> DataFrame:
+def remove_repeats(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, group_cap: int = GROUP_CAP, block: int = BLOCK_WINDOWS, with_text: bool = True, carry: tuple[str, ...] = (), min_words: int = 0) -> DataFrame:
     """Per document ``doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans, kept_text`` (and the row key ``_rk``, and
     the carried columns in a struct ``_more``)."""
     rows = keyed(docs, ws, id_col, text_col, carry)
@@ -214,4 +232,4 @@ def remove_repeats(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_
     joined = rows.join(lists, rows["_rk"] == lists["rk"], "left").select("_rk", "_id", "_text", F.coalesce("c", empty).alias("c"), *(["_more"] if carry else []))
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<struct<start:long,end:long>>, kept_text string, _rk long"
     schema += f", _more {rows.schema['_more'].dataType.simpleString()}" if carry else ""
-    return joined.mapInArrow(_apply(length, with_text, bool(carry)), schema)
+    return joined.mapInArrow(_apply(length, min_words, with_text, bool(carry)), schema)

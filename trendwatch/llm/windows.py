@@ -5,16 +5,15 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 
-GRAM = 64
 SLICE = 1 << 18
 _rng = np.random.default_rng(20240501)
 _BYTE = _rng.integers(1, 1 << 63, 256, dtype=np.uint64)
-_MIX = _rng.integers(1, 1 << 63, 12, dtype=np.uint64) | np.uint64(1)
+_MIX = _rng.integers(1, 1 << 63, 7, dtype=np.uint64) | np.uint64(1)
 
 
-def doubled(values: np.ndarray, levels: int, salt: int = 0) -> list[np.ndarray]:
+def doubled(values: np.ndarray, levels: int) -> list[np.ndarray]:
     """Hashes of all windows of 1, 2, 4 .. 2**levels bytes; entry i of a level starts at byte i."""
-    out = [(_BYTE ^ np.uint64(salt * 0x9E3779B97F4A7C15 % (1 << 64)))[values]]
+    out = [_BYTE[values]]
     for k in range(levels):
         h = out[-1]
         half = 1 << k
@@ -29,18 +28,6 @@ def doubled(values: np.ndarray, levels: int, salt: int = 0) -> list[np.ndarray]:
     return out
 
 
-def window_hash(values: np.ndarray, length: int, salt: int) -> np.ndarray:
-    """64-bit hashes of all windows of any length, put together from power-of-two windows."""
-    bits = [k for k in reversed(range(length.bit_length())) if length >> k & 1]
-    levels = doubled(values, bits[0], salt)
-    n, at, total = len(values) - length + 1, 0, None
-    for k in bits:
-        part = levels[k][at : at + n]
-        total = part.copy() if total is None else (total * _MIX[11]) ^ part
-        at += 1 << k
-    return total
-
-
 def text_buffer(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes of all texts, n + 1 offsets) of a string or binary array without copying."""
     wide = pa.types.is_large_string(col.type) or pa.types.is_large_binary(col.type)
@@ -50,17 +37,23 @@ def text_buffer(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[off[0] : off[-1]], off - off[0]
 
 
+def gram_bytes(length: int) -> int:
+    """Bytes of the grams among which a string's anchor is chosen: a power of two, at most 64."""
+    return 1 << max(0, min(6, (length // 4).bit_length() - 1))
+
+
 def anchors(raw: np.ndarray, off: np.ndarray, length: int) -> tuple[np.ndarray, ...]:
     """Anchors of all strings of ``length`` bytes inside documents: (doc, hash, position, first start, last start).
 
     The anchor of a string is the leftmost of the least gram hashes in it, so it depends on the string alone; equal
     strings have equal anchors at equal distance. Each start belongs to one anchor, and an anchor's starts are a run.
     """
-    span = length - GRAM + 1
+    gram = gram_bytes(length)
+    span = length - gram + 1
     found = []
     for lo in range(0, max(0, len(raw) - length + 1), SLICE):
         piece = raw[lo : lo + SLICE + length - 1]
-        h = doubled(piece, GRAM.bit_length() - 1)[-1]
+        h = doubled(piece, gram.bit_length() - 1)[-1]
         starts = len(piece) - length + 1
         key = (h & np.uint64(0xFFFFFFFFFF000000)) | np.arange(len(h), dtype=np.uint64)
         rows = -(-len(key) // span)
