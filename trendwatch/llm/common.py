@@ -2,7 +2,7 @@
 
 Nothing here keeps state on one machine: intermediate tables go to the folder that the session names in
 ``spark.checkpoint.dir`` (a lost executor then costs a re-read, not a failure), and every helper that brings
-values to the driver brings a number of values fixed by the partition count, never by the number of documents.
+values to the driver brings at most ``MAX_RANGES`` of them, whatever the number of documents.
 """
 
 from __future__ import annotations
@@ -18,6 +18,7 @@ from trendwatch.sources.files import shared_root
 
 
 UNKNOWN_BYTES = 1 << 50
+MAX_RANGES = 1 << 16  # ranges whose bounds and totals the driver holds: they get larger beyond that, not more
 
 
 class Workspace:
@@ -105,6 +106,7 @@ def keyed(docs: DataFrame, ws: Workspace, id_col: str = "doc_id", text_col: str
 
 def range_bounds(df: DataFrame, col: str, parts: int) -> list[int]:
     """At most ``parts - 1`` existing values of a long column that cut it into near-equal ranges (ids only are read)."""
+    parts = min(parts, MAX_RANGES)
     if parts < 2:
         return []
     fractions = [i / parts for i in range(1, parts)]
