@@ -11,8 +11,7 @@ from __future__ import annotations
 import numpy as np
 
 BLOCK = 256
-SEGMENT = 1 << 17
-RARE = 0.9  # a selector that is too narrow for more of the values than this is passed over
+SEGMENT = 1 << 19
 # Selector 1..14 -> values a word, bits a value
 COUNT = np.array([1, 60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1])
 BITS = np.array([64, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30, 60])
@@ -43,59 +42,75 @@ def encode(values: np.ndarray, block: int = BLOCK) -> tuple[np.ndarray, np.ndarr
     return np.concatenate([w for w, _ in parts]), np.concatenate([*offsets, base[-1:]])
 
 
-def _encode(values: np.ndarray, block: int) -> tuple[np.ndarray, np.ndarray]:
-    v = values.astype(np.uint64)
-    n = len(v)
-    at = np.arange(n, dtype=np.int32)
-    ends = np.minimum((at // block + 1) * block, n).astype(np.int32)
-    need = _width(v)
-    take, how = np.zeros(n, np.int16), np.zeros(n, np.int8)
+def _selectors(need: np.ndarray) -> np.ndarray:
+    """For a word that began at each value: the selector that takes most values, 0 for the escape.
+
+    The widest of the next c values is found for every c that a selector packs, each from two shorter runs. A selector
+    that fits leaves those with fewer, wider places fitting, so the number of fitting ones tells the first.
+    """
+    widest, fits = {1: need}, np.zeros(len(need), np.int8)
+    for c in sorted(set(COUNT[1:].tolist()) - {1}):
+        a = max(k for k in widest if k < c)
+        b = min(k for k in widest if k >= c - a)  # the two runs may overlap
+        x, y = widest[a], widest[b][c - b :]
+        widest[c] = np.zeros_like(need)
+        n = min(len(x), len(y))
+        np.maximum(x[:n], y[:n], out=widest[c][:n])
     for s in range(1, 15):
-        wide = need > s - 1
-        share = np.count_nonzero(wide) / n
-        if share > RARE:
-            continue
-        stop = np.where(wide, at, np.int32(n))
-        stop = np.minimum.accumulate(stop[::-1])[::-1]
-        room = np.minimum(stop, ends) - at
-        got = np.where(room >= COUNT[s], COUNT[s], np.where(at + room == ends, room, 0)).astype(np.int16)
-        better = got > take
-        take[better], how[better] = got[better], s
-        if not share:
-            break
-    take[take == 0] = 1
-    pos, starts = np.arange(0, n, block), []
-    stop = ends[pos] if n else pos
+        fits += widest[int(COUNT[s])] < s
+    return np.where(fits, 15 - fits, 0)
+
+
+def _encode(values: np.ndarray, block: int) -> tuple[np.ndarray, np.ndarray]:
+    n, blocks = len(values), -(-len(values) // block)
+    if not n:
+        return np.zeros(0, np.uint64), np.zeros(1, np.uint64)
+    row = block + int(COUNT[1])  # every block is followed by zeros: its last word may hold fewer values
+    v = np.zeros((blocks, row), np.uint64)
+    whole = n // block
+    v[:whole, :block] = values[: whole * block].reshape(whole, block)
+    v[whole:, : n - whole * block] = values[whole * block :]
+    v = v.ravel()
+    how = _selectors(_width(v))
+    pos = np.arange(blocks) * row
+    ends = pos + np.minimum(block, n - np.arange(blocks) * block)
+    begins = np.zeros(len(v), bool)
     while len(pos):
-        starts.append(pos)
-        pos = pos + take[pos]
-        live = pos < stop
-        pos, stop = pos[live], stop[live]
-    first = np.sort(np.concatenate(starts)) if starts else np.zeros(0, np.int64)
-    sel = how[first].astype(np.int64)
+        begins[pos] = True
+        pos = pos + COUNT[how[pos]]
+        live = pos < ends
+        pos, ends = pos[live], ends[live]
+    first = np.flatnonzero(begins)
+    sel = how[first]
     slots = 1 + (sel == 0)
     place = np.cumsum(slots) - slots
     words = np.zeros(int(slots.sum()), np.uint64)
     for s in range(1, 15):
         k = np.flatnonzero(sel == s)
         if len(k):
-            i = first[k][:, None] + np.arange(COUNT[s])
-            part = np.where(i < (first[k] + take[first[k]])[:, None], v[np.minimum(i, n - 1)], np.uint64(0))
-            shift = (np.arange(COUNT[s]) * BITS[s]).astype(np.uint64)
-            words[place[k]] = np.bitwise_or.reduce(part << shift, axis=1) | np.uint64(s << 60)
+            at, word = first[k], np.full(len(k), np.uint64(s << 60))
+            for j in range(int(COUNT[s])):
+                word |= v[at + j] << np.uint64(j * int(BITS[s]))
+            words[place[k]] = word
     k = np.flatnonzero(sel == 0)
     words[place[k] + 1] = v[first[k]]
-    offsets = np.append(place[first % block == 0], len(words)).astype(np.uint64)
+    offsets = np.append(place[first % row == 0], len(words)).astype(np.uint64)
     return words, offsets
 
 
 def decode(words: np.ndarray, offsets: np.ndarray, n: int, block: int = BLOCK) -> np.ndarray:
-    """The ``n`` values; all blocks at once."""
-    out = np.zeros(n, np.uint64)
-    if not n:
-        return out
-    off = offsets.astype(np.int64)
-    sel = (words >> np.uint64(60)).astype(np.int64)
+    """The ``n`` values; all blocks of a segment at once."""
+    off, step = offsets.astype(np.int64), max(1, SEGMENT // block)
+    parts = [_decode(words[off[lo] : off[min(lo + step, len(off) - 1)]], off[lo : lo + step + 1] - off[lo], block) for lo in range(0, len(off) - 1, step)]
+    return np.concatenate(parts)[:n] if parts else np.zeros(0, np.uint64)
+
+
+def _decode(words: np.ndarray, off: np.ndarray, block: int) -> np.ndarray:
+    """Values of whole blocks; behind the last value of all stand zeros."""
+    blocks, row = len(off) - 1, block + int(COUNT[1])  # a block's last word may run beyond it
+    out = np.zeros(blocks * row, np.uint64)
+    sel, which = (words >> np.uint64(60)).astype(np.int8), np.repeat(np.arange(blocks), np.diff(off))
+    head = np.arange(len(words))
     escaped = np.flatnonzero(sel == 0)
     if len(escaped):  # a raw word may look like anything, so escapes are told apart in order
         raw = np.zeros(len(words), bool)
@@ -103,22 +118,16 @@ def decode(words: np.ndarray, offsets: np.ndarray, n: int, block: int = BLOCK) -
             if not raw[i] and i + 1 < len(words):
                 raw[i + 1] = True
         head = np.flatnonzero(~raw)
-    else:
-        head = np.arange(len(words))
-    count = COUNT[sel[head]]
-    which = np.searchsorted(off[1:], head, side="right")
+        sel, which = sel[head], which[head]
+    count = COUNT[sel]
     before = np.cumsum(count) - count
-    lead = before[np.searchsorted(head, off[:-1])]
-    at = which * block + before - lead[which]
-    stop = np.minimum((which + 1) * block, n)
+    at = which * row + before - before[np.searchsorted(head, off[:-1])][which]
     for s in range(1, 15):
-        k = np.flatnonzero(sel[head] == s)
+        k = np.flatnonzero(sel == s)
         if len(k):
-            shift = (np.arange(COUNT[s]) * BITS[s]).astype(np.uint64)
-            vals = (words[head[k]][:, None] >> shift) & np.uint64((1 << int(BITS[s])) - 1)
-            i = at[k][:, None] + np.arange(COUNT[s])
-            ok = i < stop[k][:, None]
-            out[i[ok]] = vals[ok]
-    k = np.flatnonzero(sel[head] == 0)
+            word, mask, a = words[head[k]], np.uint64((1 << int(BITS[s])) - 1), at[k]
+            for j in range(int(COUNT[s])):
+                out[a + j] = word >> np.uint64(j * int(BITS[s])) & mask
+    k = np.flatnonzero(sel == 0)
     out[at[k]] = words[head[k] + 1]
-    return out
+    return out.reshape(blocks, row)[:, :block].ravel()
