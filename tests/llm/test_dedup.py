@@ -56,6 +56,28 @@ def test_remove_repeats(spark, cap, block):
     assert any(r["n_removed"] for r in out.collect()) and all(r["kept_text"] is not None for r in out.collect())
 
 
+def test_least_words_of_a_removed_run(spark):
+    """Long repeated runs go, short ones stay; either is found by short strings."""
+    import random
+
+    rng = random.Random(3)
+    say = lambda n: " ".join(f"w{rng.randrange(10**6)}" for _ in range(n))
+    long, short = say(60), say(30)
+    data = [(k, say(40) + f"|{k} " + (long if k % 2 else short) + f" {k}|" + say(40), "en", "s", 0) for k in range(20)]
+    got = {r["doc_id"]: r["kept_text"] for r in remove_repeats(fx.documents(spark, data), Workspace(spark, "t"), length=160, min_words=51).collect()}
+    assert all(long not in got[k] if k % 2 else got[k] == data[k][1] for k in range(20))
+    all_gone = remove_repeats(fx.documents(spark, data), Workspace(spark, "t"), length=160).collect()
+    assert not any(short in r["kept_text"] or long in r["kept_text"] for r in all_gone)
+
+
+@pytest.mark.parametrize("length", [8, 40, 160])
+def test_other_lengths(spark, length):
+    data = fx.rows()[:25]
+    out = remove_repeats(fx.documents(spark, data), Workspace(spark, "t"), length=length).collect()
+    got = collections.Counter((r["doc_id"], r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in out)
+    assert got == collections.Counter((d[0], *b) for d, b in zip(data, brute_repeats(data, length)))
+
+
 def test_shared_strings_against_brute_force():
     rng = np.random.default_rng(0)
     L, group, lead, texts = 6, [], [], []

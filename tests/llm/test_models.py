@@ -10,7 +10,7 @@ sys.path.insert(0, __file__.rsplit("/", 1)[0])
 import fixtures as fx  # noqa: E402
 
 from trendwatch.llm import queries as q  # noqa: E402
-from trendwatch.llm.language import identify_languages  # noqa: E402
+from trendwatch.llm.language import CLASSES, FILTERS, WIDTHS, LanguageModel, cut_windows, identify_languages  # noqa: E402
 from trendwatch.llm.multiset_hash import Fingerprint, fingerprint_edits  # noqa: E402
 from trendwatch.llm.quality import fit_quality, score_quality  # noqa: E402
 
@@ -52,6 +52,53 @@ def test_edits(spark, data):
         assert r["near_next"] == Fingerprint.of(t).near(Fingerprint.of(nxt)) and 0 <= r["near_edited"] <= 1
 
 
+def test_likeness_against_true_shingles(spark):
+    """Estimates against counted shingles: one less the squared distance of counts over the sum of their squares."""
+    import collections as c
+
+    data = sorted(fx.rows())
+
+    def counted(t):
+        out = c.Counter()
+        for p in (t or "").split("\n"):
+            w = p.encode().split()
+            out.update(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4)))
+        return out
+
+    def likeness(a, b):
+        x, y = counted(a), counted(b)
+        both = sum(v * v for v in x.values()) + sum(v * v for v in y.values())
+        return max(0.0, 1 - sum((x[k] - y[k]) ** 2 for k in x | y) / both)
+
+    rows = {r["doc_id"]: r for r in fingerprint_edits(fx.documents(spark, data)).collect()}
+    gaps = []
+    for k, (i, t, *_) in enumerate(data):
+        t, nxt = t or "", data[(k + 1) % len(data)][1] or ""
+        half = len(t) // 2
+        edited = t[: len(t) - half] + nxt[:half]
+        for got, other in ((rows[i]["near_next"], nxt), (rows[i]["near_edited"], edited)):
+            gaps.append(abs(got - likeness(t, other)))
+    assert np.mean(gaps) < 0.05 and max(gaps) < 0.3  # 256 lanes: a standard error of about 1/16 at most
+
+
+def test_fast_pass_equals_the_plain_one():
+    rng = np.random.default_rng(2)
+    model = LanguageModel(["a", "b", "c"], [rng.normal(size=(w, CLASSES, FILTERS)) for w in WIDTHS], rng.normal(size=(len(WIDTHS) * FILTERS + 1, 3)))
+    w = cut_windows(np.frombuffer("Été à Ωmega, кириллица и 日本語 text 12!".encode() * 60, np.uint8))
+    assert np.allclose(model.fast_pooled(model.pair_tables(), w), model.pooled(w)[0], atol=1e-4)
+
+
+def test_languages_of_other_scripts(spark):
+    rng = np.random.default_rng(0)
+    words = {"ru": "и в не на что он как это по но", "el": "και το να της που με για είναι σε από", "he": "של את על הוא לא זה עם כי יש גם", "en": "the of and to in is that it was for", "ja": "これ は です する ます から こと ある"}
+    data = []
+    for k in range(400):
+        lang = list(words)[k % 5]
+        data.append((k, " ".join(rng.choice(words[lang].split(), 40)), lang, "s", 0))
+    got = {r["doc_id"]: r for r in identify_languages(fx.documents(spark, data)).collect()}
+    assert all(got[i]["lang_pred"] == lang for i, _, lang, *_ in data)
+
+
 def test_language_held_out(spark):
     got = {r["doc_id"]: r for r in q.op4_language_id(spark, DIR).collect()}
     docs = spark.read.parquet(f"{DIR}/documents.parquet").select("doc_id", "lang").collect()
@@ -79,6 +126,22 @@ def test_quality_held_out(spark):
     assert all((r["score"] >= 0.3) == bool(r["predicted"]) for r in got.values())
 
 
+def test_quality_scores_by_hand(spark):
+    """Compressed sizes and the curve, worked out again from the model's parts."""
+    import zstandard
+
+    docs = spark.read.parquet(f"{DIR}/documents.parquet")
+    model = fit_quality(docs, spark.read.parquet(f"{DIR}/labels.parquet"))
+    make = lambda d: zstandard.ZstdCompressor(level=3, dict_data=zstandard.ZstdCompressionDict(d) if d else None, write_content_size=False, write_checksum=False, write_dict_id=False)
+    some = docs.orderBy("doc_id").limit(40).select("doc_id", "text")
+    for r in score_quality(some, model, text_col="text").collect():
+        raw = (r["text"] or "").encode()
+        g, b, p = (sum(len(make(d).compress(raw[i : i + 512])) - 4 for i in range(0, len(raw), 512)) for d in (model.good, model.bad, b""))
+        x = [((b - g) / (b + g + 200) - model.center[0]) / model.scale[0], ((p + 100) / (len(raw) + 200) - model.center[1]) / model.scale[1]]
+        z = sum(w * v for w, v in zip(model.weights, [1, x[0], x[1], x[0] ** 2, x[1] ** 2, x[0] * x[1]]))
+        assert r["score"] == pytest.approx(1 / (1 + np.exp(-z)))
+
+
 def test_quality_cases(spark):
     labels = lambda rows: spark.createDataFrame(rows, "doc_id long, quality int, toxic int")
     docs = fx.documents(spark, fx.hard_rows())
