@@ -12,7 +12,8 @@ from trendwatch.spec import MonitorSpec
 
 
 def regressors(t: Column, k: int, freq: float, trend: bool = True) -> list[Column]:
-    """1, t, and a sine and a cosine for each harmonic, at the original time (never at the filtered position)."""
+    """1, t, and a sine and a cosine for each harmonic, at the original time or its place on the axis (never at the filtered
+    position)."""
     out = [F.lit(1.0)] + ([t.cast("double")] if trend else [])
     for j in range(1, k + 1):
         angle = F.lit(2 * math.pi * j) * t / F.lit(float(freq))
@@ -23,12 +24,13 @@ def regressors(t: Column, k: int, freq: float, trend: bool = True) -> list[Colum
 def season_trend(spark: SparkSession, spec: MonitorSpec) -> DataFrame:
     """``t, x0 .. x(K-1)`` for t = 1..N: N rows, a proven bound for broadcasting."""
     t = spark.range(1, spec.N + 1).select(F.col("id").cast("int").alias("t"))
-    return t.select("t", *[c.alias(f"x{i}") for i, c in enumerate(regressors(F.col("t"), spec.k, spec.freq, spec.trend))])
+    at = F.col("t") if spec.axis is None else F.element_at(F.from_json(F.lit(str([float(v) for v in spec.axis])), "array<double>"), F.col("t"))
+    return t.select("t", *[c.alias(f"x{i}") for i, c in enumerate(regressors(at, spec.k, spec.freq, spec.trend))])
 
 
 def design_arrays(spec: MonitorSpec) -> np.ndarray:
     """The same design as a K x N matrix on the driver."""
-    t = np.arange(1, spec.N + 1, dtype=float)
+    t = np.arange(1, spec.N + 1, dtype=float) if spec.axis is None else np.array(spec.axis[: spec.N], float)
     rows = [np.ones_like(t)] + ([t] if spec.trend else [])
     for j in range(1, spec.k + 1):
         rows += [np.sin(2 * np.pi * j * t / spec.freq), np.cos(2 * np.pi * j * t / spec.freq)]

@@ -51,3 +51,15 @@ def matvec(m: Column, v: Column) -> Column:
 
 def dot(a: Column, b: Column) -> Column:
     return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
+
+
+def prefix_sums(values: Column, run: int = 64) -> Column:
+    """0 and the running sums of an array. Arrays grow by copying only, so runs of ``run`` values are summed up on their
+    own, and each is then moved by the sum of the runs before it: copies grow as N * run, not as N squared."""
+    grow = lambda a, x: F.concat(a, F.array(F.coalesce(F.try_element_at(a, F.lit(-1)), F.lit(0.0)) + x))
+    none = F.array().cast("array<double>")
+    starts = F.when(F.size(values) > 0, F.sequence(F.lit(1), F.size(values), F.lit(run))).otherwise(F.array().cast("array<int>"))
+    runs = F.transform(starts, lambda s: F.aggregate(F.slice(values, s, F.lit(run)), none, grow))
+    start = F.struct(F.lit(0.0).alias("base"), F.array(F.array(F.lit(0.0))).alias("out"))
+    step = lambda st, r: F.struct((st["base"] + F.element_at(r, -1)).alias("base"), F.concat(st["out"], F.array(F.transform(r, lambda v: v + st["base"]))).alias("out"))
+    return F.when(values.isNotNull(), F.flatten(F.aggregate(runs, start, step, lambda st: st["out"])))

@@ -39,11 +39,12 @@ class MonitorSeries:
         from trendwatch.plans.kernels import monitor_block
 
         spec = MonitorSpec(n=n, N=len(y), k=k, freq=float(f), bandwidth=float(h), lam=float(lam)).validate()
-        out = monitor_block(np.array([[np.nan if v is None else v for v in y]], float), spec)
+        block = np.array([[np.nan if v is None or not np.isfinite(v) else v for v in y]], float)
+        out = monitor_block(block, spec)
         if out["code"][0]:
             return
         for t in range(n, spec.N):
-            if y[t] is not None and not np.isnan(y[t]):
+            if not np.isnan(block[0, t]):
                 yield t + 1, float(out["mosum"][0, t]), float(out["bound"][0, t]), int(out["flags"][0, t])
 
 

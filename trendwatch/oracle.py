@@ -16,12 +16,13 @@ def cells_sql(cube: str | Cube) -> str:
   WHERE t BETWEEN 1 AND {c.N} GROUP BY series_id, t)"""
 
 
-def monitor_ctes(spec: MonitorSpec, cells: str) -> str:
-    """CTEs cells, design, sums, m0..mK (elimination), fits, resid, scaled, paths, counts, summary."""
+def monitor_ctes(spec: MonitorSpec, cells: str, axis: str = "i") -> str:
+    """CTEs cells, design, sums, m0..mK (elimination), fits, resid, scaled, paths, counts, summary. ``axis`` says in SQL where
+    time ``i`` lies."""
     K = spec.K
-    xs = ["CAST(1 AS DOUBLE)"] + (["CAST(i AS DOUBLE)"] if spec.trend else [])
+    xs = ["CAST(1 AS DOUBLE)"] + ([f"CAST({axis} AS DOUBLE)"] if spec.trend else [])
     for j in range(1, spec.k + 1):
-        xs += [f"{f}({2 * math.pi * j!r} * i / {float(spec.freq)!r})" for f in ("sin", "cos")]
+        xs += [f"{f}({2 * math.pi * j!r} * {axis} / {float(spec.freq)!r})" for f in ("sin", "cos")]
     out = [cells, "design AS (SELECT CAST(i AS INT) AS t, " + ", ".join(f"{x} AS x{a}" for a, x in enumerate(xs)) + f" FROM range(1, {spec.N + 1}) r(i))"]
     grams = ", ".join(f"sum(x{a} * x{b}) AS m{a}_{b}" for a in range(K) for b in range(K))
     out.append(f"sums AS (SELECT series_id, count(*) AS n_bar, {grams}, " + ", ".join(f"sum(x{a} * y) AS m{a}_{K}" for a in range(K)) + f" FROM cells JOIN design USING (t) WHERE t BETWEEN {spec.history_start} AND {spec.n} GROUP BY series_id)")
@@ -54,5 +55,5 @@ def monitor_ctes(spec: MonitorSpec, cells: str) -> str:
     return ",\n".join(out)
 
 
-def monitor_sql(spec: MonitorSpec, cells: str, select: str) -> str:
-    return f"WITH {monitor_ctes(spec, cells)}\n{select}"
+def monitor_sql(spec: MonitorSpec, cells: str, select: str, axis: str = "i") -> str:
+    return f"WITH {monitor_ctes(spec, cells, axis)}\n{select}"

@@ -63,6 +63,24 @@ def masked_cross(A: np.ndarray, B: np.ndarray, W: np.ndarray) -> np.ndarray:
     return np.tensordot(W, A[:, None, :] * B[None, :, :], axes=(1, 2))
 
 
+def masked_cross_frame(packed, spec: MonitorSpec, left: list[int], right: list[int]):
+    """``series_id, a, b, v``: ``masked_cross`` of two choices of regressors over packed series' histories."""
+    import pyarrow as pa
+
+    from trendwatch.plans.strategies import _blocks
+
+    def run(batches):
+        X = design_arrays(spec)[:, : spec.n]
+        for b in batches:
+            for ids, Y in _blocks(b, spec.N):
+                W = products(Y, design_arrays(spec), spec, lambda w, x: None)[0][:, : spec.n]
+                G = masked_cross(X[left], X[right], W)
+                r, a, c = (x.ravel() for x in np.indices(G.shape))
+                yield pa.RecordBatch.from_arrays([ids.take(pa.array(r)), pa.array(a.astype(np.int32)), pa.array(c.astype(np.int32)), pa.array(G.ravel())], ["series_id", "a", "b", "v"])
+
+    return packed.mapInArrow(run, "series_id long, a int, b int, v double")
+
+
 def _scaled(G: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     d = np.sqrt(np.maximum(np.einsum("rii->ri", G), 1e-300))
     return G / (d[:, :, None] * d[:, None, :]), d
@@ -134,6 +152,21 @@ def products(Y: np.ndarray, X: np.ndarray, spec: MonitorSpec, gram=gram_outer_ta
     return W, W[:, :n].sum(1).astype(int), W.sum(1).astype(int), gram(W[:, :n], X[:, :n]), Y0[:, :n] @ X[:, :n].T
 
 
+def sums_by_end(Y: np.ndarray, X: np.ndarray, ends: list[int], start: int = 1) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+    """(Gram, right-hand side) of every history end from one pass over the dates: sums are additive, so each end adds the
+    dates since the end before it."""
+    K = len(X)
+    W = (~np.isnan(Y)).astype(float)
+    W[:, : start - 1] = 0
+    Y0, table = np.where(W > 0, Y, 0.0), outer_table(X)
+    tri, rhs, at, out = np.zeros((len(Y), table.shape[1])), np.zeros((len(Y), K)), 0, {}
+    for n in sorted(set(ends)):
+        tri = tri + W[:, at:n] @ table[at:n]
+        rhs = rhs + Y0[:, at:n] @ X[:, at:n].T
+        out[n], at = (unpack(tri, K), rhs), n
+    return out
+
+
 def bandwidths(n_bar: np.ndarray, spec: MonitorSpec) -> np.ndarray:
     raw = np.full(len(n_bar), int(spec.bandwidth)) if spec.bandwidth > 1 or isinstance(spec.bandwidth, int) else np.floor(n_bar * spec.bandwidth + 1e-9).astype(int)
     return np.maximum(1, np.minimum(n_bar, raw))

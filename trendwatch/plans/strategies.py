@@ -1,5 +1,11 @@
 """The ways to run the monitor. All take long cells and a spec and return the same summary:
-``series_id, status, n_bar, total_bar, first_break_t, n_breaks, magnitude_mosum, magnitude_residual, sigma``."""
+``series_id, status, n_bar, total_bar, first_break_t, n_breaks, magnitude_mosum, magnitude_residual, sigma``.
+
+Cells mean the same to all (``operators.monitor.one_cell_each``): NULL, NaN and infinite values are missing, cells that
+repeat a (series, time) are one cell with the mean of its values, cells without a series are left out; a series whose
+cells are all missing stays, as ``short_history``. The blocked forms apply the rule inside the block, where it costs no
+exchange. Stored packed rows keep their ids as they are, a null one included.
+"""
 
 from __future__ import annotations
 
@@ -12,9 +18,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trendwatch.functions.design import boundary, design_arrays, season_trend
-from trendwatch.functions.linear import dot, solve_scaled
+from trendwatch.functions.linear import dot, prefix_sums, solve_scaled
 from trendwatch.operators import monitor as rel
 from trendwatch.plans import kernels
+from trendwatch.plans.reference import reference_series
 from trendwatch.spec import MonitorSpec
 
 SUMMARY = "series_id long, status string, n_bar long, total_bar long, first_break_t int, n_breaks int, magnitude_mosum double, magnitude_residual double, sigma double"
@@ -24,51 +31,67 @@ BLOCK_BYTES = 32 << 20
 
 def pack(cells: DataFrame, N: int) -> DataFrame:
     """Long to packed: ``series_id, y array<double>`` of length N, NULL where missing. A series is bounded by N cells."""
-    every = cells.select("series_id", "t", F.when(rel.valid() & F.col("t").between(1, N), F.col("y")).alias("y"))
-    lists = every.groupBy("series_id").agg(F.map_from_entries(F.collect_list(F.when(F.col("y").isNotNull(), F.struct("t", "y")))).alias("m"))
+    every = rel.one_cell_each(cells)
+    cell = F.when(F.col("y").isNotNull() & F.col("t").between(1, N), F.struct("t", "y"))
+    lists = every.groupBy("series_id").agg(F.map_from_entries(F.collect_list(cell)).alias("m"))
     return lists.select("series_id", F.transform(F.sequence(F.lit(1), F.lit(N)), lambda t: F.try_element_at(F.col("m"), t)).alias("y"))
 
 
 def pack_sparse(cells: DataFrame, N: int) -> DataFrame:
-    """Long to sparse packed: valid ``(t, y)`` pairs only; padding happens inside the block, never in storage."""
+    """Long to sparse packed: valid ``(t, y)`` pairs only, repeated times as often as they come; padding and the mean of
+    repeated cells happen inside the block, never in storage."""
     cell = F.when(rel.valid() & F.col("t").between(1, N), F.struct("t", "y"))
-    return cells.groupBy("series_id").agg(F.collect_list(cell).alias("cells"))
+    return cells.filter("series_id is not null").groupBy("series_id").agg(F.collect_list(cell).alias("cells"))
 
 
 def unpack(packed: DataFrame) -> DataFrame:
     return packed.select("series_id", F.posexplode("y").alias("i", "y")).filter("y is not null").select("series_id", (F.col("i") + 1).alias("t"), "y")
 
 
-def _summary_batch(ids: np.ndarray, out: dict[str, np.ndarray]) -> pa.RecordBatch:
+def _summary_batch(ids: pa.Array, out: dict[str, np.ndarray]) -> pa.RecordBatch:
     ok = out["code"] == 0
     number = lambda x: pa.array(x, pa.float64(), mask=~ok)
     return pa.RecordBatch.from_arrays(
-        [pa.array(ids, pa.int64()), pa.array([kernels.STATUS[c] for c in out["code"]], pa.string()), pa.array(out["n_bar"], pa.int64()), pa.array(out["total_bar"], pa.int64()),
+        [ids, pa.array([kernels.STATUS[c] for c in out["code"]], pa.string()), pa.array(out["n_bar"], pa.int64()), pa.array(out["total_bar"], pa.int64()),
          pa.array(out["first_break_t"].astype(np.int32), mask=out["first_break_t"] == 0), pa.array(out["n_breaks"].astype(np.int32)), number(out["magnitude_mosum"]), number(out["magnitude_residual"]), number(out["sigma"])],
         COLUMNS,
     )
 
 
-def _blocks(b: pa.RecordBatch, spec: MonitorSpec) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """(ids, R x N block) of at most BLOCK_BYTES each, from sparse cells by one flat scatter or from packed rows."""
-    rows = max(1, BLOCK_BYTES // (8 * spec.N))
+def _blocks(b: pa.RecordBatch, N: int) -> Iterator[tuple[pa.Array, np.ndarray]]:
+    """(ids as they are, R x N block) of at most BLOCK_BYTES each, from sparse cells by one flat scatter or from packed
+    rows. Times beyond N and values that are no numbers are missing; repeated times give their mean."""
+    rows = max(1, BLOCK_BYTES // (8 * N))
     for lo in range(0, b.num_rows, rows):
         s = b.slice(lo, rows)
-        Y = np.full((s.num_rows, spec.N), np.nan)
         col = s.column(1)
         sizes = np.diff(np.asarray(col.offsets))
         flat, r = col.flatten(), np.repeat(np.arange(s.num_rows), sizes)
         if pa.types.is_struct(flat.type):
-            Y[r, flat.field("t").to_numpy(zero_copy_only=False) - 1] = flat.field("y").to_numpy(zero_copy_only=False)
-        elif len(flat):
-            Y[r, np.arange(len(flat)) - np.repeat(np.append(0, np.cumsum(sizes)[:-1]), sizes)] = flat.to_numpy(zero_copy_only=False).astype(float)
-        yield s.column(0).to_numpy(zero_copy_only=False), Y
+            at, y = flat.field("t").to_numpy(zero_copy_only=False).astype(np.int64) - 1, flat.field("y").to_numpy(zero_copy_only=False)
+        else:
+            at, y = np.arange(len(flat)) - np.repeat(np.append(0, np.cumsum(sizes)[:-1]), sizes), flat.to_numpy(zero_copy_only=False).astype(float) if len(flat) else np.zeros(0)
+        if len(at) and (at.min() < 0 or at.max() >= N):
+            inside = (at >= 0) & (at < N)
+            r, at, y = r[inside], at[inside], y[inside]
+        Y = np.full((s.num_rows, N), np.nan)
+        if not np.isfinite(y).all():
+            fine = np.isfinite(y)
+            r, at, y = r[fine], at[fine], y[fine]
+        place = r * N + at
+        Y.ravel()[place] = y
+        if np.count_nonzero(~np.isnan(Y)) < len(place):
+            many = np.bincount(place, minlength=Y.size)
+            total = np.bincount(place, y, Y.size)
+            again = np.flatnonzero(many > 1)
+            Y.ravel()[again] = total[again] / many[again]
+        yield s.column(0), Y
 
 
 def _run_blocks(spec: MonitorSpec, kernel):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for ids, Y in _blocks(b, spec):
+            for ids, Y in _blocks(b, spec.N):
                 yield _summary_batch(ids, kernel(Y, spec))
 
     return run
@@ -94,29 +117,35 @@ def blocked(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
     return monitor_packed_blocks(pack_sparse(cells, spec.N), spec)
 
 
+def monitor_packed_loop(packed: DataFrame, spec: MonitorSpec, batched_fit: bool) -> DataFrame:
+    """Row by row on stored packed series, with or without batched products and solve."""
+    return packed.mapInArrow(_run_blocks(spec, lambda Y, s: _loop(Y, s, batched_fit)), SUMMARY)
+
+
 def blocked_scalar_tail(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
     """Batched products and solve, the rest row by row."""
-    return pack_sparse(cells, spec.N).mapInArrow(_run_blocks(spec, lambda Y, s: _loop(Y, s, True)), SUMMARY)
+    return monitor_packed_loop(pack_sparse(cells, spec.N), spec, True)
 
 
 def scalar(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
     """Everything row by row (the hand-written multi-threaded program's analogue: tasks are its threads)."""
-    return pack_sparse(cells, spec.N).mapInArrow(_run_blocks(spec, lambda Y, s: _loop(Y, s, False)), SUMMARY)
+    return monitor_packed_loop(pack_sparse(cells, spec.N), spec, False)
 
 
 def grouped_pandas(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
-    """One interpreter call a series: the statistics-package analogue. For comparison, not for scale."""
+    """One interpreter call a series, on the least-squares reference: the statistics-package analogue. For comparison, not
+    for scale."""
 
     def one(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
         y = np.full(spec.N, np.nan)
-        g = g[(g["t"] >= 1) & (g["t"] <= spec.N)]
-        y[g["t"].to_numpy() - 1] = g["y"].to_numpy(float)
-        code, n_bar, total, first, breaks, mm, mr, sg = kernels.monitor_one(y, spec, design_arrays(spec))
-        none = lambda v: None if code else v
-        out = pd.DataFrame([[key[0], kernels.STATUS[code], n_bar, total, first or None, breaks, none(mm), none(mr), none(sg)]], columns=COLUMNS)
+        g = g[(g["t"] >= 1) & (g["t"] <= spec.N) & np.isfinite(g["y"].astype(float))]
+        mean = g.groupby("t")["y"].mean()
+        y[mean.index.to_numpy(int) - 1] = mean.to_numpy(float)
+        r = reference_series(y, spec)
+        out = pd.DataFrame([[key[0], r["status"], r["n_bar"], r["total_bar"], r["first_break_t"], r["n_breaks"], r["magnitude_mosum"], r["magnitude_residual"], r["sigma"]]], columns=COLUMNS)
         return out.astype({"first_break_t": "Int32", "magnitude_mosum": "Float64", "magnitude_residual": "Float64", "sigma": "Float64"})
 
-    return cells.groupBy("series_id").applyInPandas(one, SUMMARY)
+    return cells.filter("series_id is not null").groupBy("series_id").applyInPandas(one, SUMMARY)
 
 
 def relational(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
@@ -125,13 +154,18 @@ def relational(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
 
 def packed_jvm(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
     """One series a row, higher-order functions only: outer parallelism, no Python and no join."""
+    return monitor_packed_jvm(pack_sparse(rel.one_cell_each(cells), spec.N), spec)
+
+
+def monitor_packed_jvm(packed: DataFrame, spec: MonitorSpec) -> DataFrame:
+    """The same on stored sparse series whose times don't repeat: map-only."""
     K, n = spec.K, spec.n
     X = design_arrays(spec)
     table = kernels.outer_table(X[:, :n])
     literal = lambda m: F.from_json(F.lit(str(np.asarray(m).tolist())), "array<array<double>>")
     both = literal(np.concatenate([table, X[:, :n].T], axis=1))
     design = literal(X.T)
-    rows = pack_sparse(cells, spec.N).select("series_id", F.array_sort(F.filter("cells", lambda c: c["t"] >= spec.history_start)).alias("v"))
+    rows = packed.select("series_id", F.array_sort(F.filter("cells", lambda c: c["t"] >= spec.history_start)).alias("v"))
     rows = rows.withColumn("n_bar", F.size(F.filter("v", lambda c: c["t"] <= n))).withColumn("total_bar", F.size("v"))
     tri = K * (K + 1) // 2
     zero = F.array_repeat(F.lit(0.0), tri + K)
@@ -149,8 +183,7 @@ def packed_jvm(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
     ssr = squares(front(F.col("e")))
     size = squares(front(F.transform("v", lambda c: c["y"])))
     rows = rows.withColumn("sigma", F.when(ssr > 1e-20 * size, F.sqrt(ssr / F.nullif(dof, F.lit(0)))).otherwise(0.0))
-    prefix = F.aggregate("e", F.array(F.lit(0.0)), lambda a, x: F.concat(a, F.array(F.element_at(a, -1) + x)))
-    rows = rows.withColumn("S", prefix).withColumn("h", rel.bandwidth(F.col("n_bar"), spec) + spec.extra_term)
+    rows = rows.withColumn("S", prefix_sums(F.col("e"))).withColumn("h", rel.bandwidth(F.col("n_bar"), spec) + spec.extra_term)
     scale = F.nullif(F.col("sigma") * F.sqrt("n_bar"), F.lit(0.0))
     after = F.when(F.col("total_bar") > F.col("n_bar"), F.sequence(F.col("n_bar") + 1, F.col("total_bar")))
     step = lambda p: F.struct(F.col("v")[p - 1]["t"].alias("t"), ((F.col("S")[p] - F.col("S")[F.greatest(p - F.col("h"), F.lit(0))]) / scale).alias("m"), boundary(p, F.col("n_bar"), spec).alias("b"))
@@ -180,18 +213,18 @@ def shared_design(packed: DataFrame, spec: MonitorSpec) -> DataFrame:
 def mask_groups(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
     """One inverse for each distinct history mask, joined back: pays when masks repeat."""
     K = spec.K
-    sparse = pack_sparse(cells, spec.N).withColumn("mask", F.sha2(F.array_join(F.array_sort(F.transform(F.filter("cells", lambda c: (c["t"] <= spec.n) & (c["t"] >= spec.history_start)), lambda c: c["t"])), ","), 256))
+    sparse = pack_sparse(cells, spec.N).withColumn("mask", F.sha2(F.array_join(F.array_sort(F.array_distinct(F.transform(F.filter("cells", lambda c: (c["t"] <= spec.n) & (c["t"] >= spec.history_start)), lambda c: c["t"]))), ","), 256))
     masks = sparse.groupBy("mask").agg(F.any_value(F.transform(F.filter("cells", lambda c: c["t"] <= spec.n), lambda c: F.struct(c["t"].alias("t"), F.lit(1.0).alias("y")))).alias("cells"))
 
     def inverses(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         X = design_arrays(spec)
         for b in batches:
-            for ids, Y in _blocks(b, spec):
+            for ids, Y in _blocks(b, spec.N):
                 _, n_bar, _, G, _ = kernels.products(Y, X, spec)
                 inv, least = kernels.invert_block(G)
                 fine = (least > spec.singular_tol) & (n_bar > K) & np.isfinite(inv).all(axis=(1, 2))
                 flat = np.where(fine[:, None], inv.reshape(len(Y), -1), 0.0)
-                yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(list(flat), pa.list_(pa.float64())), pa.array(fine)], ["mask", "inv", "fine"])
+                yield pa.RecordBatch.from_arrays([ids, pa.array(list(flat), pa.list_(pa.float64())), pa.array(fine)], ["mask", "inv", "fine"])
 
     solved = masks.mapInArrow(inverses, "mask string, inv array<double>, fine boolean")
 
@@ -199,7 +232,7 @@ def mask_groups(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
         X = design_arrays(spec)
         for b in batches:
             at = 0
-            for ids, Y in _blocks(b.select(["series_id", "cells"]), spec):
+            for ids, Y in _blocks(b.select(["series_id", "cells"]), spec.N):
                 s = slice(at, at + len(Y))
                 at += len(Y)
                 inv = np.stack(b.column("inv").to_pylist()[s]).reshape(-1, K, K)

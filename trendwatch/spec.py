@@ -14,6 +14,8 @@ class MonitorSpec:
     The rules choose between readings of the method: residual degrees of freedom n - K or the grouping (n-2)(k+1);
     h or h+1 terms in a moving sum; observed minus fitted or its negative; log_+(x) as max(1, ln x) or max(0, ln x) of
     the ratio t/n, or max(1, ln t)/n.
+    ``axis``: where each t = 1..N lies in time, in the unit of ``freq`` (elapsed days of dates that come irregularly); the
+    trend and the season are taken there. Without it the dates are evenly spaced and t itself is taken.
     """
 
     n: int
@@ -31,6 +33,7 @@ class MonitorSpec:
     boundary: str | Callable = "root_log"
     solver: str = "cholesky"
     singular_tol: float = 1e-10
+    axis: tuple[float, ...] | None = None
 
     @property
     def K(self) -> int:
@@ -54,7 +57,9 @@ class MonitorSpec:
                 raise ValueError(f"{name} must be one of {allowed}")
         if not 1 <= self.n < self.N or self.k < 0 or self.lam <= 0 or not 1 <= self.history_start <= self.n:
             raise ValueError("need 1 <= history_start <= n < N, k >= 0 and a positive boundary factor")
-        if float(self.freq).is_integer() and 2 * self.k >= self.freq:
+        if self.axis is not None and (len(self.axis) < self.N or any(b <= a for a, b in zip(self.axis, self.axis[1:]))):
+            raise ValueError("axis needs a place for each of the N times, in rising order")
+        if self.axis is None and float(self.freq).is_integer() and 2 * self.k >= self.freq:
             raise ValueError("harmonics need 2k < freq: else a sine vanishes on integer times")
         if not (0 < self.bandwidth <= 1 or self.bandwidth >= 1 and float(self.bandwidth).is_integer()):
             raise ValueError("bandwidth is a fraction in (0, 1] or a whole number of observations")
