@@ -39,6 +39,25 @@ def top_losses(placed: DataFrame, k: int, by: str | None = None) -> DataFrame:
     return rows.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k)
 
 
+def ranked(rows: DataFrame, by: str, order: list[str], tiles: int) -> DataFrame:
+    """``rk`` (place by ``order`` within ``by``, from 1) and ``quartile`` (tile of ``tiles``) for few, large groups: rows are
+    sorted in ranges, numbered in their range, and moved by the counts of the ranges before; no task holds a group."""
+    from trendwatch.sources.files import written
+
+    spread = rows.repartitionByRange(by, *order).withColumn("range", F.spark_partition_id())
+    spread = written(spread, "ranked")  # the ranges stay what they are
+    counts = spread.groupBy(by, "range").agg(F.count(F.lit(1)).alias("n"))  # a row a group and range
+    ahead = Window.partitionBy(by).orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
+    places = counts.select(by, "range", F.coalesce(F.sum("n").over(ahead), F.lit(0)).alias("ahead"), F.sum("n").over(Window.partitionBy(by)).alias("total"))
+    own = F.row_number().over(Window.partitionBy(by, "range").orderBy(*order))
+    met = spread.withColumn("own", own).join(places, [by, "range"]).withColumn("rk", (F.col("own") + F.col("ahead")).cast("long"))
+    # the first total % tiles tiles hold one row more
+    small, more = F.floor(F.col("total") / tiles), F.col("total") % tiles
+    at = F.col("rk") - 1
+    tile = F.when(at < more * (small + 1), F.floor(at / (small + 1))).otherwise(more + F.floor((at - more * (small + 1)) / F.greatest(small, F.lit(1))))
+    return met.withColumn("quartile", (tile + 1).cast("int")).drop("own", "ahead", "total", "range")
+
+
 def onsets(paths: DataFrame) -> DataFrame:
     """Flags that follow no flag in their series."""
     w = Window.partitionBy("series_id").orderBy("t")

@@ -2,21 +2,52 @@
 
 from __future__ import annotations
 
+from collections import defaultdict
+from collections.abc import Iterator
 from functools import reduce
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from trendwatch.functions.design import season_trend
+from trendwatch.functions.design import design_arrays, season_trend
 from trendwatch.operators import monitor as rel
-from trendwatch.plans.strategies import monitor
+from trendwatch.plans import kernels
+from trendwatch.plans.strategies import SUMMARY, _blocks, _summary_batch, monitor, pack_sparse
 from trendwatch.spec import MonitorSpec
 
 
+def _design_of(spec: MonitorSpec) -> tuple:
+    return spec.k, spec.freq, spec.trend, spec.history_start, spec.axis
+
+
 def monitor_grid(cells: DataFrame, specs: dict[str, MonitorSpec], strategy: str = "blocked") -> DataFrame:
-    """One run a spec over the same packed cells, tagged ``run``."""
-    runs = [monitor(cells, s, strategy).withColumn("run", F.lit(name)) for name, s in specs.items()]
-    return reduce(DataFrame.unionByName, runs)
+    """The summaries of all specs, tagged ``run``. The blocked strategy packs once, up to the longest run's end, and each
+    block goes through all specs; runs that differ only in where the history ends share their sums (``sums_by_end``).
+    Other strategies run once a spec."""
+    if strategy != "blocked":
+        return reduce(DataFrame.unionByName, [monitor(cells, s, strategy).withColumn("run", F.lit(name)) for name, s in specs.items()])
+    return monitor_grid_packed(pack_sparse(cells, max(s.N for s in specs.values())), specs)
+
+
+def monitor_grid_packed(packed: DataFrame, specs: dict[str, MonitorSpec]) -> DataFrame:
+    """All specs over stored packed (dense or sparse) series: one map."""
+    most, designs = max(s.validate().N for s in specs.values()), defaultdict(list)
+    for name, s in specs.items():
+        designs[_design_of(s)].append((name, s))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for ids, Y in _blocks(b, most):
+                for group in designs.values():
+                    widest = max((s for _, s in group), key=lambda s: s.n)
+                    sums = kernels.sums_by_end(Y[:, : widest.n], design_arrays(widest)[:, : widest.n], [s.n for _, s in group], widest.history_start)
+                    for name, s in group:
+                        fitted = kernels.solve_block(*sums[s.n], s) if s.solver != "qr" else None
+                        out = _summary_batch(ids, kernels.monitor_block(Y[:, : s.N], s, fitted=fitted))
+                        yield out.append_column("run", pa.array([name] * len(Y), pa.string()))
+
+    return packed.mapInArrow(run, f"{SUMMARY}, run string")
 
 
 def periods(starts: list[int], length: int, base: MonitorSpec) -> dict[str, MonitorSpec]:
