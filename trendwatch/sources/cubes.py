@@ -31,9 +31,9 @@ def month_of(col: str, year: int = 1995) -> Column:
     return ((F.year(col) - year) * 12 + F.month(col)).cast("int")
 
 
-def slot_of(col: str, seconds: int) -> Column:
-    """Slots of fixed seconds since 2024-01-01, on the column's own wall clock."""
-    return F.expr(f"CAST(timestampdiff(SECOND, timestamp_ntz'2024-01-01 00:00:00', CAST({col} AS timestamp_ntz)) div {seconds} + 1 AS INT)")
+def slot_of(col: str, seconds: int, origin: str = "2024-01-01 00:00:00") -> Column:
+    """Slots of fixed seconds since ``origin``, on the column's own wall clock."""
+    return F.expr(f"CAST(timestampdiff(SECOND, timestamp_ntz'{origin}', CAST({col} AS timestamp_ntz)) div {seconds} + 1 AS INT)")
 
 
 @dataclass(frozen=True)
@@ -113,10 +113,22 @@ def planted(cells: DataFrame, drop: float = 10.0, at: int = 261, every: int = 4)
     return cells.withColumn("y", F.when(hit, F.col("y") - drop).otherwise(F.col("y")))
 
 
-def synth(spark: SparkSession, M: int, N: int, missing_of_16: int = 8) -> DataFrame:
+def _synthetic(series_id: Column, t: Column, missing_of_17: int) -> tuple[Column, Column]:
+    """(value, is it there) of a synthetic cell."""
+    r = F.pmod(series_id * 7919 + t * 104_729 + t * t * 31, F.lit(1009))
+    gap = F.pmod(series_id * 13 + t * t * 7 + t * 3, F.lit(17))
+    return F.lit(10.0) + 0.01 * t + 0.5 * F.pmod(t, F.lit(23)) + r / 1009.0, gap >= missing_of_17
+
+
+def synth(spark: SparkSession, M: int, N: int, missing_of_17: int = 8) -> DataFrame:
     """Trend, season and arithmetic pseudo-noise from integer remainders, masked by an integer remainder."""
     ids = spark.range(M).select(F.col("id").alias("series_id"), F.explode(F.sequence(F.lit(1), F.lit(N))).alias("t"))
-    r = F.pmod(F.col("series_id") * 7919 + F.col("t") * 104_729 + F.col("t") * F.col("t") * 31, F.lit(1009))
-    y = F.lit(10.0) + 0.01 * F.col("t") + 0.5 * F.pmod(F.col("t"), F.lit(23)) + r / 1009.0
-    gap = F.pmod(F.col("series_id") * 13 + F.col("t") * F.col("t") * 7 + F.col("t") * 3, F.lit(17))
-    return ids.withColumn("y", y).filter(gap >= missing_of_16).select("series_id", "t", "y")
+    y, there = _synthetic(F.col("series_id"), F.col("t"), missing_of_17)
+    return ids.withColumn("y", y).filter(there).select("series_id", "t", "y")
+
+
+def synth_packed(spark: SparkSession, M: int, N: int, missing_of_17: int = 8) -> DataFrame:
+    """The same cells packed sparsely, made in place: ``series_id, cells``."""
+    ids = spark.range(M).select(F.col("id").alias("series_id"))
+    there = F.filter(F.sequence(F.lit(1), F.lit(N)), lambda t: _synthetic(F.col("series_id"), t, missing_of_17)[1])
+    return ids.select("series_id", F.transform(there, lambda t: F.struct(t.alias("t"), _synthetic(F.col("series_id"), t, missing_of_17)[0].alias("y"))).alias("cells"))

@@ -4,15 +4,18 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The session's shared folder; only where none is configured is a temporary one set up."""
+    """The session's shared folder. A local session without one gets a temporary one; a cluster must name its own."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         root = "file://" + tempfile.mkdtemp(prefix="trendwatch-")
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
@@ -47,14 +50,36 @@ def read_cube(spark: SparkSession, path: str, tiles: list[int] | None = None) ->
     return cube if tiles is None else cube.filter(F.col("tile_id").isin(tiles))
 
 
+def exists(spark: SparkSession, path: str) -> bool:
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return p.getFileSystem(spark._jsc.hadoopConfiguration()).exists(p)
+
+
+def finished(spark: SparkSession, folders: Iterable[str]) -> list[str]:
+    """Folders whose writer has committed: Spark's own marker stands in them."""
+    return [f for f in folders if exists(spark, f"{f}/_SUCCESS")]
+
+
 def pending_tiles(cube: DataFrame, done: DataFrame) -> DataFrame:
-    """Restart of a tile job: what no done-marker names yet."""
+    """What no done-marker names yet, as rows."""
     return cube.join(done.select("tile_id").distinct(), "tile_id", "left_anti")
 
 
-def raster_listing(spark: SparkSession, path: str) -> DataFrame:
-    """Hook for image files: names and sizes; decoding to packed Parquet is the caller's."""
-    return spark.read.format("binaryFile").load(path).select("path", "length")
+def table_name(name: str) -> str:
+    """A fresh table name."""
+    return f"{name}_{uuid.uuid4().hex}"
+
+
+def write_bucketed(df: DataFrame, name: str, key: str, buckets: int, sort: str | None = None) -> DataFrame:
+    """A table bucketed by ``key``, its files in the shared folder: joins and aggregates by it need no exchange."""
+    out = df.write.format("parquet").option("path", scratch(df.sparkSession, name)).bucketBy(buckets, key).sortBy(sort or key)
+    out.saveAsTable(name)
+    return df.sparkSession.table(name)
+
+
+def raster_listing(spark: SparkSession, path: str, pattern: str = "*") -> DataFrame:
+    """Hook for image files: names and sizes; decoding to packed Parquet is the caller's. The bytes are not read."""
+    return spark.read.format("binaryFile").option("pathGlobFilter", pattern).load(path).select(F.element_at(F.split("path", "/"), -1).alias("file"), "length")
 
 
 def merge_sensors(frames: list[DataFrame]) -> DataFrame:
