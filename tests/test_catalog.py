@@ -9,9 +9,10 @@ import pytest
 from trendwatch import catalog
 
 DIR = "/root/testdata/sf0.001"
-SOME = """compact_valid design_matrix masked_gram_k1 gram_inverse_k1 gram_inverse_staged fit_beta_k3 residuals mosum_process array_mosum break_bits first_break monitor_paths monitor_summary
+SOME = """compact_valid design_matrix masked_gram_k1 gram_inverse gram_inverse_staged fit_beta residuals mosum_process array_mosum break_bits first_break monitor_paths monitor_summary
 monitor_mask_groups monitor_shared_embeddings summary_part_month sigma_as_printed band_pivot cloud_mask densify missing_profile pack_series cube_roundtrip io_roundtrip_json loss_map break_cube topk_loss_per_region
 asof_last_valid break_pairs compare_runs flagged_both period_sweep_sums planted_breaks_2_0 cost_flops cost_traffic join_periods props_json udtf_monitor_series udf_invert_gram
+prune_slices cube_read_pruned magnitude_ranks magnitude_percentiles elapsed_days tile_restart reference_agreement masked_cross path_places series_stats bucketed_join catch_up stream_update stream_foreach_batch
 stream_bins_tumbling stream_bins_session stream_interval_join stream_monitor""".split()
 KEYS = sorted(catalog.queries()) if os.environ.get("TRENDWATCH_ALL") else SOME
 

@@ -8,7 +8,7 @@ from trendwatch import catalog
 DIR = "/root/testdata/sf0.001"
 
 
-@pytest.mark.parametrize("key", ["cube_roundtrip_all", "missing_profile_by_slice", "text_word_counts"])
+@pytest.mark.parametrize("key", ["cube_roundtrip", "missing_profile_by_slice", "text_word_counts"])
 def test_same_as_sql(spark, key):
     con = duckdb.connect()
     for f in os.listdir(DIR):
@@ -21,6 +21,6 @@ def test_same_as_sql(spark, key):
 
 
 def test_all_tiles_come_back(spark):
-    some, every = (catalog.queries()[k](spark, DIR) for k in ("cube_roundtrip", "cube_roundtrip_all"))
+    some, every = (catalog.queries()[k](spark, DIR) for k in ("cube_read_pruned", "cube_roundtrip"))
     print("rows:", some.count(), every.count())
     assert {r[0] for r in every.selectExpr("series_id % 8").distinct().collect()} > {r[0] for r in some.selectExpr("series_id % 8").distinct().collect()}

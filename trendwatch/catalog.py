@@ -65,8 +65,11 @@ SHOWN_SQL = shown_sql()
 def _fill() -> None:
     if _QUERIES:
         return
+    from trendwatch import catalog_jobs
+
     for part in (_core, _strategies, _preparation, _operators, _functions, _streams):
         part()
+    catalog_jobs.fill(add)
 
 
 def _paths_sql(spec: MonitorSpec, select: str, cube: str = "supplier_week") -> str:
@@ -83,18 +86,15 @@ def _core() -> None:
     for k, spec in ((1, S1), (3, S)):
         K = spec.K
         tri = [(a, b) for a in range(K) for b in range(a, K)]
-        add(f"masked_gram_k{k}", lambda s, d, spec=spec, tri=tri: rel.masked_sums(sup(s, d), spec).select("series_id", "n_bar", *[rnd(f"g_{a}_{b}", 4).alias(f"g_{a}_{b}") for a, b in tri]),
+        tail = "" if k == 3 else f"_k{k}"
+        add(f"masked_gram{tail}", lambda s, d, spec=spec, tri=tri: rel.masked_sums(sup(s, d), spec).select("series_id", "n_bar", *[rnd(f"g_{a}_{b}", 4).alias(f"g_{a}_{b}") for a, b in tri]),
             _paths_sql(spec, "SELECT series_id, n_bar, " + ", ".join(f"{sql_rnd(f'm{a}_{b}', 4)} AS g_{a}_{b}" for a, b in tri) + " FROM sums"))
-        add(f"masked_rhs_k{k}", lambda s, d, spec=spec, K=K: rel.masked_sums(sup(s, d), spec).select("series_id", *[rnd(f"r_{a}", 4).alias(f"r_{a}") for a in range(K)]),
+        add(f"masked_rhs{tail}", lambda s, d, spec=spec, K=K: rel.masked_sums(sup(s, d), spec).select("series_id", *[rnd(f"r_{a}", 4).alias(f"r_{a}") for a in range(K)]),
             _paths_sql(spec, "SELECT series_id, " + ", ".join(f"{sql_rnd(f'm{a}_{K}', 4)} AS r_{a}" for a in range(K)) + " FROM sums"))
-        add(f"fit_beta_k{k}", lambda s, d, spec=spec, K=K: rel.fit(sup(s, d), spec).select("series_id", "n_bar", *[rnd(F.col("beta")[a]).alias(f"b{a}") for a in range(K)]),
+        add(f"fit_beta{tail}", lambda s, d, spec=spec, K=K: rel.fit(sup(s, d), spec).select("series_id", "n_bar", *[rnd(F.col("beta")[a]).alias(f"b{a}") for a in range(K)]),
             _paths_sql(spec, "SELECT series_id, n_bar, " + ", ".join(f"{sql_rnd(f'b{a}')} AS b{a}" for a in range(K)) + " FROM fits"))
-        add(f"gram_inverse_k{k}", lambda s, d, spec=spec, K=K: _inverse_rows(rel.masked_sums(sup(s, d), spec), K), _inverse_sql(spec))
-    add("masked_gram", _QUERIES["masked_gram_k3"], _SQL["masked_gram_k3"])
-    add("masked_rhs", _QUERIES["masked_rhs_k3"], _SQL["masked_rhs_k3"])
-    add("gram_inverse", _QUERIES["gram_inverse_k1"], _SQL["gram_inverse_k1"])
-    add("gram_inverse_staged", lambda s, d: _staged(rel.masked_sums(sup(s, d), S1), S1.K), _SQL["gram_inverse_k1"])
-    add("fit_beta", _QUERIES["fit_beta_k3"], _SQL["fit_beta_k3"])
+        add("gram_inverse" if k == 1 else f"gram_inverse_k{k}", lambda s, d, spec=spec, K=K: _inverse_rows(rel.masked_sums(sup(s, d), spec), K), _inverse_sql(spec))
+    add("gram_inverse_staged", lambda s, d: _staged(rel.masked_sums(sup(s, d), S1), S1.K), _SQL["gram_inverse"])
     add("fit_beta_window", lambda s, d: rel.coefficients(st.window_fit_sums(sup(s, d), S1).dropDuplicates(["series_id"]), S1).select("series_id", "n_bar", *[rnd(F.col("beta")[a]).alias(f"b{a}") for a in range(4)]), _SQL["fit_beta_k1"])
     add("trend_only_regr", lambda s, d: sup(s, d).filter("t <= 208").groupBy("series_id").agg(rnd(F.regr_intercept("y", "t")).alias("intercept"), rnd(F.regr_slope("y", "t")).alias("slope")),
         _paths_sql(S0, f"SELECT series_id, {sql_rnd('b0')} AS intercept, {sql_rnd('b1')} AS slope FROM fits"))
@@ -212,8 +212,7 @@ def _preparation() -> None:
         f"SELECT CAST(user_id AS BIGINT) AS series_id, {cubes._slots('ts', 86_400)} AS t, count(CASE WHEN {clear} THEN value END) AS n_valid, {sql_rnd(f'avg(CASE WHEN {clear} THEN value END)')} AS y FROM events GROUP BY 1, 2")
     add("region_mask", lambda s, d: prep.restrict(sup(s, d), t(s, d, "supplier").filter("s_acctbal > 0").select(F.col("s_suppkey").alias("series_id"))).groupBy("series_id").agg(F.count(F.lit(1)).alias("n")),
         W + "SELECT series_id, count(*) AS n FROM cells WHERE series_id IN (SELECT s_suppkey FROM supplier WHERE s_acctbal > 0) GROUP BY series_id")
-    add("prune_slices", lambda s, d: prep.prune_empty_slices(cubes.long_cube(s, d, "part_week").filter("series_id < 20")), f"WITH {cells_sql('part_week')} SELECT t, count(*) AS n_valid FROM cells WHERE series_id < 20 GROUP BY t")
-    add("prune_slices_all", lambda s, d: prep.prune_empty_slices(cubes.long_cube(s, d, "part_week")), f"WITH {cells_sql('part_week')} SELECT t, count(*) AS n_valid FROM cells GROUP BY t")
+    add("prune_slices", lambda s, d: prep.prune_empty_slices(cubes.long_cube(s, d, "part_week")), f"WITH {cells_sql('part_week')} SELECT t, count(*) AS n_valid FROM cells GROUP BY t")
     add("resolve_spec", lambda s, d: s.createDataFrame([prep.spec_of(sup(s, d), MonitorSpec(n=208, N=357, freq=52), 209)], "n long, N long"), W + "SELECT CAST(208 AS BIGINT) AS n, CAST(max(t) AS BIGINT) AS \"N\" FROM cells")
     add("densify", lambda s, d: prep.densify(sup(s, d), 357).select("series_id", "t", rnd("y").alias("y")), W + f"SELECT s.series_id, CAST(i AS INT) AS t, {sql_rnd('c.y')} AS y FROM (SELECT DISTINCT series_id FROM cells) s CROSS JOIN range(1, 358) r(i) LEFT JOIN cells c ON c.series_id = s.series_id AND c.t = i")
 
@@ -238,8 +237,8 @@ def _preparation() -> None:
         files.write_cube(st.pack(sup(s, d), 357), path, 8)
         return st.unpack(files.read_cube(s, path, tiles)).select("series_id", "t", rnd("y").alias("y"))
 
-    add("cube_roundtrip_all", cube_trip, same)
-    add("cube_roundtrip", lambda s, d: cube_trip(s, d, [0, 3]), W + f"SELECT series_id, t, {sql_rnd('y')} AS y FROM cells WHERE series_id % 8 IN (0, 3)")
+    add("cube_roundtrip", cube_trip, same)
+    add("cube_read_pruned", lambda s, d: cube_trip(s, d, [0, 3]), W + f"SELECT series_id, t, {sql_rnd('y')} AS y FROM cells WHERE series_id % 8 IN (0, 3)")
     for fmt in ("csv", "json", "orc"):
         add(f"io_roundtrip_{fmt}", lambda s, d, fmt=fmt: files.round_trip(sup(s, d), fmt).select("series_id", "t", rnd("y").alias("y")), same)
 
@@ -247,7 +246,7 @@ def _preparation() -> None:
         tiles = prep.assign_chunks(sup(s, d).select("series_id").distinct(), 10).withColumnRenamed("chunk_id", "tile_id")
         return files.pending_tiles(tiles, s.range(4).select(F.col("id").cast("int").alias("tile_id"))).groupBy("tile_id").agg(F.count(F.lit(1)).alias("n"))
 
-    add("tile_restart", restart, W + "SELECT CAST(series_id % 10 AS INT) AS tile_id, count(DISTINCT series_id) AS n FROM cells WHERE series_id % 10 > 3 GROUP BY 1")
+    add("pending_tiles", restart, W + "SELECT CAST(series_id % 10 AS INT) AS tile_id, count(DISTINCT series_id) AS n FROM cells WHERE series_id % 10 > 3 GROUP BY 1")
 
 
 def _operators() -> None:
@@ -270,8 +269,10 @@ def _operators() -> None:
     pick = lambda df, *more: df.select("series_id", F.col("first_break_t").cast("int").alias("first_break_t"), rnd("magnitude_mosum").alias("magnitude_mosum"), *more)
     add("topk_loss", lambda s, d: pick(report.top_losses(placed(s, d), 10)), psql(f"SELECT {cols} {loss} ORDER BY placed.magnitude_mosum, series_id LIMIT 10"))
     add("topk_loss_per_region", lambda s, d: pick(report.top_losses(placed(s, d), 3, "r_name"), "r_name", "rank"), psql(f"SELECT * FROM (SELECT {cols}, r_name, CAST(row_number() OVER (PARTITION BY r_name ORDER BY placed.magnitude_mosum, series_id) AS INT) AS rank {loss}) q WHERE rank <= 3"))
-    add("magnitude_percentiles", lambda s, d: placed(s, d).groupBy("r_name").agg(*[rnd(F.percentile("magnitude_mosum", p)).alias(f"p{int(p * 100)}") for p in (0.1, 0.5, 0.9)]), psql("SELECT r_name, " + ", ".join(f"{sql_rnd(f'quantile_cont(magnitude_mosum, {p})')} AS p{int(p * 100)}" for p in (0.1, 0.5, 0.9)) + " FROM placed GROUP BY 1"))
-    add("magnitude_ranks", lambda s, d: placed(s, d).select("series_id", "r_name", F.rank().over(Window.partitionBy("r_name").orderBy("magnitude_mosum", "series_id")).alias("rk"), F.ntile(4).over(Window.partitionBy("r_name").orderBy("magnitude_mosum", "series_id")).alias("quartile")), psql("SELECT series_id, r_name, CAST(rank() OVER w AS INT) AS rk, CAST(ntile(4) OVER w AS INT) AS quartile FROM placed WINDOW w AS (PARTITION BY r_name ORDER BY magnitude_mosum, series_id)"))
+    add("magnitude_percentiles", lambda s, d: placed(s, d).groupBy("r_name").agg(*[rnd(F.percentile_approx("magnitude_mosum", p, 10_000)).alias(f"p{int(p * 100)}") for p in (0.1, 0.5, 0.9)]),
+        psql("SELECT r_name, " + ", ".join(f"{sql_rnd(f'quantile_disc(magnitude_mosum, {p})')} AS p{int(p * 100)}" for p in (0.1, 0.5, 0.9)) + " FROM placed GROUP BY 1"))
+    add("magnitude_ranks", lambda s, d: report.ranked(placed(s, d), "r_name", ["magnitude_mosum", "series_id"], 4).select("series_id", "r_name", "rk", "quartile"),
+        psql("SELECT series_id, r_name, CAST(row_number() OVER w AS BIGINT) AS rk, CAST(ntile(4) OVER w AS INT) AS quartile FROM placed WINDOW w AS (PARTITION BY r_name ORDER BY magnitude_mosum NULLS FIRST, series_id)"))
     add("break_onsets", lambda s, d: report.onsets(rel.paths(sup(s, d), S)).select("series_id", "t"), _paths_sql(S, "SELECT series_id, t FROM (SELECT *, lag(is_break, 1, 0) OVER (PARTITION BY series_id ORDER BY t) AS before FROM paths) q WHERE is_break = 1 AND before = 0"))
     add("break_pairs", lambda s, d: report.theta_pairs(placed(s, d), 8), psql("SELECT x.n_name, x.series_id AS a, y.series_id AS b FROM placed x JOIN placed y ON x.n_name = y.n_name AND x.series_id < y.series_id AND abs(x.first_break_t - y.first_break_t) <= 8"))
     add("asof_last_valid", lambda s, d: report.asof_last_valid(sup(s, d), summ(s, d)).withColumn("last_y", rnd("last_y")), _paths_sql(S, f"SELECT series_id, first_break_t, t AS last_t, {sql_rnd('y')} AS last_y FROM (SELECT s.series_id, CAST(s.first_break_t AS INT) AS first_break_t, c.t, c.y, row_number() OVER (PARTITION BY s.series_id ORDER BY c.t DESC) AS k FROM summary s JOIN cells c ON c.series_id = s.series_id AND c.t < s.first_break_t) q WHERE k = 1"))
@@ -305,11 +306,10 @@ def _operators() -> None:
     add("k_sweep", lambda s, d: both(sweep.monitor_grid(sup(s, d), grid)), many(grid))
     for lam in (1.25, 2.0, 2.5, 3.0):
         sp = S.with_(lam=lam)
-        key = f"planted_breaks_{str(lam).replace('.', '_')}"
+        key = "planted_breaks" if lam == 2.5 else f"planted_breaks_{str(lam).replace('.', '_')}"
         cells = cells_sql("supplier_week").replace("cells AS", "plain AS") + ",\ncells AS (SELECT series_id, t, CASE WHEN series_id % 4 = 0 AND t >= 261 THEN y - 10 ELSE y END AS y FROM plain)"
         add(key, lambda s, d, sp=sp: accuracy.planted_scores(st.blocked(cubes.planted(sup(s, d)), sp)),
             monitor_sql(sp, cells, "SELECT count(CASE WHEN c THEN 1 END) AS changed, count(CASE WHEN c AND f >= 261 THEN 1 END) AS found, count(CASE WHEN c AND f < 261 THEN 1 END) AS early, count(CASE WHEN NOT c THEN 1 END) AS unchanged, count(CASE WHEN NOT c AND f IS NOT NULL THEN 1 END) AS false_alarms, median(CASE WHEN c AND f >= 261 THEN f - 261 END) AS median_delay, count(CASE WHEN c AND f >= 261 AND m < 0 THEN 1 END) AS right_sign FROM (SELECT series_id % 4 = 0 AS c, first_break_t AS f, magnitude_mosum AS m FROM summary) q"))
-    add("planted_breaks", _QUERIES["planted_breaks_2_5"], _SQL["planted_breaks_2_5"])
     values = ", ".join(f"('{n}', {M}, {N}, {h})" for n, M, N, h in cost.SETS)
     add("cost_flops", lambda s, d: cost.table(s), f"SELECT name, CAST(M AS BIGINT) AS \"M\", CAST(dates AS BIGINT) AS \"N\", CAST(h AS BIGINT) AS n, CAST(256 AS BIGINT) * M * h AS flops_gram, CAST(3072 AS BIGINT) * M AS flops_inverse, CAST(256 AS BIGINT) * M * h + CAST(3072 AS BIGINT) * M + CAST(32 AS BIGINT) * M * h + CAST(128 AS BIGINT) * M + CAST(16 AS BIGINT) * M * dates + CAST(M AS BIGINT) * dates + CAST(3 AS BIGINT) * M * h + CAST(10 AS BIGINT) * M * (dates - h) AS flops_total FROM (VALUES {values}) v(name, M, dates, h)")
     add("cost_traffic", lambda s, d: cost.traffic_table(s), f"SELECT name, 192.0::DOUBLE * M * h AS flat_padded, 288.0::DOUBLE * M * h AS flat_filtered, 192.0::DOUBLE * M * h / 30 AS tiled, 30 AS gram_reuse, 24 AS inverse_reuse FROM (VALUES {values}) v(name, M, dates, h)")
@@ -338,7 +338,7 @@ def _functions() -> None:
         inv = rel.masked_sums(sup(s, d), S1).select("series_id", udfs.invert_gram(flat).alias("v"))
         return inv.select("series_id", F.posexplode("v").alias("i", "x")).select("series_id", F.expr("i div 4").cast("int").alias("r"), (F.col("i") % 4).alias("c"), rnd("x", 8).alias("v"))
 
-    add("udf_invert_gram", inverted, _SQL["gram_inverse_k1"])
+    add("udf_invert_gram", inverted, _SQL["gram_inverse"])
     add("udaf_mosum_mean", lambda s, d: rel.paths(sup(s, d), S1).filter("mosum is not null").groupBy("series_id").agg(rnd(udfs.mosum_mean("mosum")).alias("magnitude_mosum")), _paths_sql(S1, f"SELECT series_id, {sql_rnd('magnitude_mosum')} AS magnitude_mosum FROM summary WHERE magnitude_mosum IS NOT NULL"))
 
     def table_function(s: SparkSession, d: str) -> DataFrame:
@@ -366,19 +366,9 @@ def _streams() -> None:
     S = MonitorSpec(n=45, N=90, freq=21, k=1, lam=2.0)
 
     def monitored(s: SparkSession, d: str) -> DataFrame:
-        fits = online_fits(cubes.long_cube(s, d, "user_8h"), S)
+        fits = online.history_fits(cubes.long_cube(s, d, "user_8h"), S)
         events = ev(s, d)
-        return online.drained(online.online_monitor(events, files.written(fits, "fits"), S, 28_800)).select("series_id", "t", rnd("mosum").alias("mosum"), "is_break")
+        return online.drained(online.online_monitor(events, files.written(fits, "fits"), S, 28_800, "2024-01-01")).select("series_id", "t", rnd("mosum").alias("mosum"), "is_break")
 
     closed = f"t * INTERVAL 8 HOURS + TIMESTAMP '2024-01-01' <= {mark}"
     add("stream_monitor", monitored, monitor_sql(S, cells_sql("user_8h"), f"SELECT series_id, t, {sql_rnd('mosum')} AS mosum, is_break FROM paths WHERE pos > n_bar AND sigma > 0 AND {closed}"))
-
-
-def online_fits(cells: DataFrame, spec: MonitorSpec) -> DataFrame:
-    """What the on-line monitor needs of each fitted series: scale, coefficients, the last h history residuals."""
-    fits = rel.fit(cells, spec)
-    rows = rel.with_sigma(rel.residuals(cells, spec, fits), spec).filter("pos <= n_bar and sigma > 0")
-    tails = rows.groupBy("series_id").agg(F.max("sigma").alias("sigma"), F.max("n_bar").alias("n_bar"), F.array_sort(F.collect_list(F.struct("pos", "resid"))).alias("r"))
-    h = rel.bandwidth(F.col("n_bar"), spec) + spec.extra_term
-    tail = F.transform(F.slice("r", F.greatest(F.col("n_bar") - h + 1, F.lit(1)).cast("int"), h.cast("int")), lambda x: x["resid"])
-    return tails.join(fits.select("series_id", "beta"), "series_id").select("series_id", F.col("n_bar").cast("int").alias("n_bar"), "sigma", "beta", tail.alias("tail"))
