@@ -155,6 +155,19 @@ def test_range_bucket(spark):
         assert all(r["b"] == sum(x <= r["id"] for x in bounds) for r in df.collect())
 
 
+def test_a_hot_key_is_dealt_over_ranges(spark):
+    from pyspark.sql import functions as F
+
+    from trendwatch.llm.common import in_ranges
+
+    rows = spark.range(3000).select(F.when(F.col("id") < 900, F.lit(None)).when(F.col("id") < 1900, F.lit(7)).otherwise(F.col("id") - 1900).alias("k"), "id")
+    ranged, n = in_ranges(rows, "k", F.xxhash64("id"), 12)
+    got = sorted((r["range"], r["_o"], r["_tie"]) for r in ranged.collect())
+    assert [x[1:] for x in got] == sorted(x[1:] for x in got)  # ranges follow the order
+    sizes = collections.Counter(x[0] for x in got)
+    assert n == 12 and max(sizes.values()) < 600 and len({x[0] for x in got if x[1] == 7}) >= 4
+
+
 def test_empty_tables(spark):
     e = fx.empty(spark)
     assert exact_dedup(e, Workspace(spark, "t")).count() == 0

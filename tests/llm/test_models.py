@@ -5,6 +5,7 @@ import zlib
 
 import numpy as np
 import pytest
+import xxhash
 
 sys.path.insert(0, __file__.rsplit("/", 1)[0])
 import fixtures as fx  # noqa: E402
@@ -52,6 +53,25 @@ def test_edits(spark, data):
         assert r["near_next"] == Fingerprint.of(t).near(Fingerprint.of(nxt)) and 0 <= r["near_edited"] <= 1
 
 
+def test_edits_of_rows_that_share_an_id(spark):
+    """Very many rows under few ids, dealt over ranges: every row still meets its next one, and the last the first."""
+    data = [(None if k % 3 == 0 else 5, f"text number {k} of many " * (1 + k % 4), "en", "s", 0) for k in range(240)] + [(9, "last one", "en", "s", 0)]
+    spark.conf.set("spark.sql.shuffle.partitions", "16")
+    try:
+        got = fingerprint_edits(fx.documents(spark, data)).collect()
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", "4")
+    rank = lambda t: xxhash.xxh64_intdigest(t.encode(), 42)
+    signed = lambda h: h - (1 << 64) if h >> 63 else h
+    order = sorted(data, key=lambda d: (d[0] is not None, d[0] or 0, signed(rank(d[1]))))
+    want = collections.Counter()
+    for k, (i, t, *_) in enumerate(order):
+        nxt = order[(k + 1) % len(order)][1]
+        half = len(t) // 2
+        want[i, hashlib.sha256((t[: len(t) - half] + nxt[:half]).encode()).hexdigest()] += 1
+    assert collections.Counter((r["doc_id"], r["edited_sha256"]) for r in got) == want
+
+
 def test_likeness_against_true_shingles(spark):
     """Estimates against counted shingles: one less the squared distance of counts over the sum of their squares."""
     import collections as c

@@ -124,6 +124,31 @@ def range_bucket(col: Column, bounds: list[int]) -> Column:
     return F.aggregate(F.array(*[F.lit(s) for s in steps]), F.lit(0), step)
 
 
+LEAST = -(1 << 63)
+
+
+def in_ranges(rows: DataFrame, key: str, tie: Column, parts: int) -> tuple[DataFrame, int]:
+    """``rows`` with ``_o`` (the long key, null as the least), ``_tie`` and ``range``, and the number of ranges.
+
+    Ranges are near-equal and follow the order (``_o``, ``_tie``). Bounds are existing keys; a key that holds several bounds
+    has its rows dealt over that many ranges by ``_tie`` (a long, spread like a hash), so no key makes a range hot.
+    """
+    rows = rows.withColumns({"_o": F.coalesce(F.col(key), F.lit(LEAST)), "_tie": tie})
+    parts = min(parts, MAX_RANGES)
+    fractions = [i / parts for i in range(1, parts)]
+    found = rows.agg(F.percentile_approx("_o", fractions, max(10_000, 20 * parts))).first()[0] if fractions else None
+    bounds = sorted(found or [])
+    upto = range_bucket(F.col("_o"), bounds)
+    if len(set(bounds)) == len(bounds):
+        return rows.withColumn("range", upto), len(bounds) + 1
+    below = F.when(F.col("_o") == LEAST, 0).otherwise(range_bucket(F.col("_o") - 1, bounds))
+    place = (F.shiftright(F.col("_tie"), 32) + (1 << 31)) / float(1 << 32)  # in [0, 1), rising with the tie
+    rows = rows.withColumns({"_below": below, "_upto": upto})
+    many = F.col("_upto") - F.col("_below")
+    at = F.when(many > 1, F.col("_below") + 1 + F.floor(place * many)).otherwise(F.col("_upto")).cast("int")
+    return rows.withColumn("range", at).drop("_below", "_upto"), len(bounds) + 1
+
+
 # ---- files beside Spark's own writers: local or shared mounts by plain calls, other stores through pyarrow ----
 
 

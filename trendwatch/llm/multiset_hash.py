@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trendwatch.llm.common import partitions_for, range_bounds, range_bucket
+from trendwatch.llm.common import in_ranges, partitions_for
 
 LANES = 32
 SKETCH = 256
@@ -112,20 +112,19 @@ def _edit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def fingerprint_edits(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Fingerprints of every text and of its edited text (second half replaced by the beginning of the next document).
 
-    Rows are dealt to ranges of ids, whose bounds are existing ids; the rows at a bound (and the first row of all, for
-    the last range) go to the range before as well, so one shuffle brings each row and its next one together.
+    Rows are dealt to ranges of ids; the first row of every range goes to the range before as well (that of the first range
+    to the last), so one shuffle brings each row and its next one together. The first rows are found by one narrow aggregate,
+    a row a range (``MAX_RANGES`` at most).
     """
     rows = docs.select(F.col(id_col).cast("long").alias("_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("_text"))
-    bounds = range_bounds(rows.select("_id"), "_id", partitions_for(docs))
-    last = len(bounds)
-    ends = rows.agg(F.min("_id").alias("low"), F.count(F.lit(1)).alias("n"), F.count("_id").alias("known")).first()
-    first = F.col("_id").isNull() if ends["known"] < ends["n"] else F.col("_id") == F.lit(ends["low"])
-    copy_to = F.when(first, F.lit(last))
-    at = range_bucket(F.col("_id"), bounds)
-    bound = F.col("range") > 0
-    bound = bound & F.coalesce(F.get(F.from_json(F.lit(str(bounds)), "array<bigint>"), F.col("range") - 1) == F.col("_id"), F.lit(False)) if bounds else F.lit(False)
-    places = F.filter(F.array(F.struct(F.col("range"), F.lit(False).alias("copy")), F.struct(F.when(bound, F.col("range") - 1).alias("range"), F.lit(True).alias("copy")), F.struct(copy_to.alias("range"), F.lit(True).alias("copy"))), lambda p: p["range"].isNotNull())
-    dealt = rows.withColumn("range", at).select("_id", "_text", F.explode(places).alias("p")).select("_id", "_text", "p.range", "p.copy")
-    ordered = dealt.repartitionById(last + 1, F.col("range")).sortWithinPartitions("copy", F.col("_id").asc_nulls_first(), F.xxhash64("_text"))
+    ranged, ranges = in_ranges(rows, "_id", F.xxhash64("_text"), partitions_for(docs))
+    place = F.col("_o").cast("decimal(38,0)") * F.lit(1 << 32) + F.shiftright(F.col("_tie"), 32)  # a number, so that the aggregate hashes
+    ranged = ranged.withColumn("_place", place.cast("decimal(38,0)"))
+    firsts = sorted((r["range"], r["first"]) for r in ranged.groupBy("range").agg(F.min("_place").alias("first")).collect())
+    copies = [(p, firsts[k - 1][0]) for k, (_, p) in enumerate(firsts)]
+    marks = F.broadcast(docs.sparkSession.createDataFrame(copies, "_place decimal(38,0), copy_to int"))
+    places = F.filter(F.array(F.struct(F.col("range"), F.lit(False).alias("copy")), F.struct(F.col("copy_to").alias("range"), F.lit(True).alias("copy"))), lambda p: p["range"].isNotNull())
+    dealt = ranged.join(marks, "_place", "left").select("_id", "_text", "_o", "_tie", F.explode(places).alias("p")).select("_id", "_text", "_o", "_tie", "p.range", "p.copy")
+    ordered = dealt.repartitionById(ranges, F.col("range")).sortWithinPartitions("copy", "_o", "_tie")
     schema = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
     return ordered.select("_id", "_text", "copy").mapInArrow(_edit, schema)

@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 
 from trendwatch.llm.common import Workspace, keyed, partitions_for
 from trendwatch.llm.piece_lattice import _WORD, BLANK, Pieces, product
-from trendwatch.llm.tokens import ChunkStore, slices, told_apart
+from trendwatch.llm.tokens import ChunkStore, slices, spread, told_apart
 
 CHUNK = 16_384
 FAN = 256
@@ -77,8 +77,7 @@ class Codec(Pieces):
             size[rows] = n
         out, first = np.empty(int(size.sum()), np.int32), np.cumsum(size) - size
         for rows, ids, n in parts:
-            place = np.repeat(first[rows] - (np.cumsum(n) - n), n)
-            out[place + np.arange(len(ids))] = ids
+            out[spread(first[rows], np.append(0, np.cumsum(n)))] = ids
         return out, size
 
     def body(self, text: str) -> list[int]:

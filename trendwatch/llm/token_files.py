@@ -1,6 +1,7 @@
 """Token-ID binary output: documents in ascending id order, encoded, written as Simple-8b files and read back.
 
-Rows are dealt to ranges of ids (bounds are existing ids, found from the ids alone) and sorted there; each task writes
+Rows are dealt to ranges of ids (bounds are existing ids, found from the ids alone; an id with very many rows is dealt over
+several ranges by the hash that orders them) and sorted there; each task writes
 its files under names that follow from its range, moved into place whole, so a lost or doubled task changes nothing.
 Starts come from the ranges' totals (one number a range on the driver).
 
@@ -24,7 +25,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from trendwatch.llm import simple8b
-from trendwatch.llm.common import RangeReader, Workspace, partitions_for, range_bounds, range_bucket, shuffle_partitions, write_file
+from trendwatch.llm.common import RangeReader, Workspace, in_ranges, partitions_for, shuffle_partitions, write_file
 from trendwatch.llm.tokens import encoder, slices
 
 MAGIC = b"TWS8IDS1"
@@ -107,13 +108,12 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def write_token_files(docs: DataFrame, ws: Workspace, tokenizer: str, end: int = END_ID, id_col: str = "doc_id", text_col: str = "text", file_ids: int = FILE_IDS, plain_specials: bool = False) -> DataFrame:
     """Write the files; a row for each: ``range, number, uri, ids, start`` (ids of all documents before the file)."""
     rows = docs.select(F.col(id_col).cast("long").alias("_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("_text"))
-    bounds = range_bounds(rows.select("_id"), "_id", partitions_for(docs))
-    dealt = rows.withColumn("range", range_bucket(F.col("_id"), bounds)).repartitionById(len(bounds) + 1, F.col("range"))
-    ordered = dealt.sortWithinPartitions(F.col("_id").asc_nulls_first(), F.xxhash64("_text")).select("_id", "_text")
+    ranged, ranges = in_ranges(rows, "_id", F.xxhash64("_text"), partitions_for(docs))
+    ordered = ranged.repartitionById(ranges, F.col("range")).sortWithinPartitions("_o", "_tie").select("_id", "_text")
     files = ws.save(ordered.mapInArrow(_write(ws.path("files"), tokenizer, end, file_ids, plain_specials), "range int, number int, uri string, ids long"), "manifest")
     totals = {r["range"]: r["ids"] for r in files.groupBy("range").agg(F.sum("ids").alias("ids")).collect()}  # one a range
     bases, run = [], 0
-    for k in range(len(bounds) + 1):
+    for k in range(ranges):
         bases.append((k, run))
         run += totals.get(k, 0)
     base = F.broadcast(docs.sparkSession.createDataFrame(bases, "range int, base long"))

@@ -29,7 +29,7 @@ import pyarrow.compute as pc
 CACHE_CHUNKS = 1_000_000
 CACHE_BYTES = 48 << 20
 LONG_CHUNK = 256
-SLICE_BYTES = 12 << 20
+SLICE_BYTES = 8 << 20
 JOINED = 64
 GLUED = "\x01"  # before a chunk of `bytes` that has no blank before it
 _LETTER_MARK = r"([A-Za-zÀ-ÖØ-öø-ɏ])([!-/:-@\[-`{-~])"  # a word of letters ends there in either kind
@@ -55,6 +55,14 @@ def kind_of(spec: dict) -> str:
     return "words" if spaces and split and not parts[1]["add_prefix_space"] and not parts[1]["use_regex"] else "whole"
 
 
+def spread(first: np.ndarray, edge: np.ndarray) -> np.ndarray:
+    """For runs of given first places and edges: the places of all their members, one after another."""
+    small = np.int32 if max(int(edge[-1]), int(first.max(initial=0)) + int(edge[-1])) < 1 << 31 else np.int64
+    out = np.repeat((first - edge[:-1]).astype(small), np.diff(edge))
+    out += np.arange(edge[-1], dtype=small)
+    return out
+
+
 class ChunkStore:
     """Ids of chunks by name, in flat arrays."""
 
@@ -89,11 +97,9 @@ class ChunkStore:
 
     def gather(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ids of stored entries one after another, their edges)."""
-        size = self.size[at].astype(np.int64)
-        edge = np.append(0, np.cumsum(size))
-        step = np.repeat(self.start[at] - edge[:-1], size)
-        step += np.arange(edge[-1])
-        return self.flat[step], edge
+        size = self.size[at]
+        edge = np.append(0, np.cumsum(size, dtype=np.int64))
+        return self.flat[spread(self.start[at], edge)], edge
 
     def next_turn(self, most: int, most_bytes: int) -> None:
         """Over a bound, keep the half that was used last, and no long names."""
@@ -242,9 +248,7 @@ class Encoder:
         out = np.empty(int(size.sum()) + len(texts), np.uint32)
         out[first + size] = end
         for rows, ids, n in parts:
-            place = np.repeat(first[rows] - (np.cumsum(n) - n), n)
-            place += np.arange(len(ids))
-            out[place] = ids
+            out[spread(first[rows], np.append(0, np.cumsum(n)))] = ids
         return out, size + 1
 
 
