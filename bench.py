@@ -118,8 +118,8 @@ def main() -> None:
     loops = {"scalar_tail": lambda p, s: st.monitor_packed_loop(p, s, True), "packed_jvm": st.monitor_packed_jvm, "scalar": lambda p, s: st.monitor_packed_loop(p, s, False)}
     for name, M, N, n in cost.SETS:
         spec, label = MonitorSpec(n=n, N=N, freq=23, k=3, lam=2.0), name.replace(" ", "_").replace("(", "").replace(")", "")
-        packed = files.written(cubes.synth_packed(spark, M, N, MISSING.get(name, 8)), f"bench-{label}")
-        few = files.written(packed.filter(F.col("series_id") < M // SLOWER), f"bench-{label}-few")
+        packed = files.written(cubes.synth_packed(spark, M, N, MISSING.get(name, 8)), f"bench-{label}")  # a file a core
+        few = files.written(packed.filter(F.col("series_id") < M // SLOWER).repartition(int(CPUS)), f"bench-{label}-few")
         dt = seconds(f"{label}_packed_blocks", lambda: st.monitor_packed_blocks(packed, spec))
         rate(f"{label}_packed_blocks", M, N, n, spec.K, dt, whole=4458 * 3678)
         by_series = {"packed_blocks": dt / M}

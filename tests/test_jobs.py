@@ -35,8 +35,10 @@ def test_restart_runs_only_what_has_no_marker(spark):
 def test_a_chunk_reads_its_own_folder_only(spark):
     cells, root = cubes.long_cube(spark, DIR, "part_month"), files.scratch(spark, "tiles")
     tiles.pack_tiles(cells, SPEC, root, 4)
-    plan = tiles.packed_tiles(spark, root, 2)._jdf.queryExecution().executedPlan().toString()
-    assert "PartitionFilters: [isnotnull(chunk_id" in plan
+    files_read = tiles.packed_tiles(spark, root, 2).inputFiles()
+    assert files_read and all("chunk_id=2" in f for f in files_read)
+    assert sum(tiles.packed_tiles(spark, root, k).count() for k in range(4)) == cells.select("series_id").distinct().count()
+    assert tiles.packed_tiles(spark, root, 77).count() == 0
 
 
 def test_phases_and_counters(spark):

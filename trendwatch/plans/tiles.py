@@ -3,23 +3,26 @@
 A chunk's summary goes to a folder of its own. Spark's commit protocol puts the marker (``_SUCCESS``) there when all of it
 is written, so a driver that starts again skips what is marked and writes the rest anew: a half-written folder has no
 marker and is replaced. Several drivers may share a job by taking different chunks. Within a chunk, tasks read, compute
-and write on their own, so input, computation and output overlap without any hand-made interleaving.
+and write on their own, and a few chunks are under way at once, so input, computation and output overlap and no core waits for
+a chunk's last task.
 """
 
 from __future__ import annotations
 
 import time
 from collections.abc import Iterable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from trendwatch.operators.measures import noop
 from trendwatch.plans.strategies import SUMMARY, monitor_packed_blocks, pack_sparse
-from trendwatch.sources.files import finished
+from trendwatch.sources.files import exists, finished
 from trendwatch.spec import MonitorSpec
 
-PACKED = "series_id long, cells array<struct<t:int,y:double>>, chunk_id int"
+PACKED = "series_id long, cells array<struct<t:int,y:double>>"
+AT_ONCE = 4
 
 
 def chunk_of(series_id: str, chunks: int):
@@ -36,9 +39,11 @@ def pack_tiles(cells: DataFrame, spec: MonitorSpec, root: str, chunks: int) -> N
 
 
 def packed_tiles(spark: SparkSession, root: str, chunk: int | None = None) -> DataFrame:
-    """Packed series of one chunk (other folders are never listed into tasks) or of all."""
-    every = spark.read.schema(PACKED).parquet(f"{root}/packed")
-    return (every if chunk is None else every.filter(F.col("chunk_id") == chunk)).select("series_id", "cells")
+    """Packed series of one chunk (no other folder is listed; a chunk without series is empty) or of all."""
+    if chunk is None:
+        return spark.read.schema(PACKED).parquet(f"{root}/packed")
+    folder = f"{root}/packed/chunk_id={chunk}"
+    return spark.read.schema(PACKED).parquet(folder) if exists(spark, folder) else spark.createDataFrame([], PACKED)
 
 
 def _folder(root: str, chunk: int) -> str:
@@ -49,17 +54,21 @@ def done_chunks(spark: SparkSession, root: str, chunks: int) -> list[int]:
     return [k for k in range(chunks) if finished(spark, [_folder(root, k)])]
 
 
-def run_tiles(cells: DataFrame, spec: MonitorSpec, root: str, chunks: int = 50, only: Iterable[int] | None = None) -> list[dict]:
-    """Pack, monitor and write what isn't marked yet (of the chunks ``only``). Returns a row for each chunk that ran:
-    chunk and seconds. ``spec`` and ``chunks`` belong to ``root``: another job needs another folder."""
-    spark, log = cells.sparkSession, []
+def run_tiles(cells: DataFrame, spec: MonitorSpec, root: str, chunks: int = 50, only: Iterable[int] | None = None, at_once: int = AT_ONCE) -> list[dict]:
+    """Pack, monitor and write what isn't marked yet (of the chunks ``only``), ``at_once`` chunks at a time. Returns a row
+    for each chunk that ran: chunk and seconds. ``spec`` and ``chunks`` belong to ``root``: another job needs another folder.
+    The first chunk that fails ends the job with its error; those that ended before keep their markers."""
+    spark = cells.sparkSession
     pack_tiles(cells, spec.validate(), root, chunks)
     done = set(done_chunks(spark, root, chunks))
-    for k in sorted(set(range(chunks) if only is None else only) - done):
+
+    def one(k: int) -> dict:
         begun = time.perf_counter()
         monitor_packed_blocks(packed_tiles(spark, root, k), spec).write.mode("overwrite").parquet(_folder(root, k))
-        log.append({"chunk": k, "seconds": time.perf_counter() - begun})
-    return log
+        return {"chunk": k, "seconds": time.perf_counter() - begun}
+
+    with ThreadPoolExecutor(at_once) as pool:
+        return list(pool.map(one, sorted(set(range(chunks) if only is None else only) - done)))
 
 
 def tile_summary(spark: SparkSession, root: str, chunks: int = 50) -> DataFrame:
