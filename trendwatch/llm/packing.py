@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trendwatch.llm.common import Workspace, partitions_for, range_bounds, range_bucket
-from trendwatch.llm.tokens import encoder, slices
+from trendwatch.llm.tokens import encoder, give_back, slices
 
 LENGTH = 2048
 END_ID = 1
@@ -82,6 +82,7 @@ def _tokenize(tokenizer: str, end: int, plain_specials: bool):
                 off = np.append(0, np.cumsum(n)) * (len(raw) // max(1, len(ids)))
                 blob = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(n), [None, pa.py_buffer(off.astype(np.int64)), pa.py_buffer(raw)]).cast(pa.binary())
                 yield pa.RecordBatch.from_arrays([s.column("_id"), s.column("_h"), pa.array(key), pa.array(n), blob], ["doc_id", "h", "key", "n", "ids"])
+        give_back()
 
     return run
 

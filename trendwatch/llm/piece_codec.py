@@ -30,12 +30,12 @@ from pyspark.sql import functions as F
 
 from trendwatch.llm.common import Workspace, keyed, partitions_for
 from trendwatch.llm.piece_lattice import _WORD, BLANK, Pieces, product
-from trendwatch.llm.tokens import ChunkStore, slices, spread, told_apart
+from trendwatch.llm.tokens import ChunkStore, give_back, slices, spread, told_apart
 
 CHUNK = 16_384
 FAN = 256
-CACHE_UNITS = 500_000
-CACHE_BYTES = 32 << 20
+CACHE_UNITS = 300_000
+CACHE_BYTES = 24 << 20
 _UNSAFE = f"  | \n|^ |^$|{BLANK}"
 _codecs: dict[str, Codec] = {}
 
@@ -169,6 +169,7 @@ def _whole(model: str, with_ids: bool):
             for s in slices(b, "_text"):
                 ids, n = c.encode_texts(s.column("_text"))
                 yield _coded_rows(c, s.column("_rk"), s.column("_id"), np.zeros(s.num_rows, np.int32), ids, n, with_ids)
+        give_back()
 
     return run
 

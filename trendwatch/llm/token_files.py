@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from trendwatch.llm import simple8b
 from trendwatch.llm.common import RangeReader, Workspace, in_ranges, partitions_for, shuffle_partitions, write_file
-from trendwatch.llm.tokens import encoder, slices
+from trendwatch.llm.tokens import encoder, give_back, slices
 
 MAGIC = b"TWS8IDS1"
 END_ID = 2
@@ -88,6 +88,7 @@ def _write(folder: str, tokenizer: str, end: int, file_ids: int, plain_specials:
                     yield flush()
         if docs:
             yield flush()
+        give_back()
 
     return run
 

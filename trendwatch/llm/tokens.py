@@ -26,10 +26,10 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-CACHE_CHUNKS = 1_000_000
-CACHE_BYTES = 48 << 20
+CACHE_CHUNKS = 400_000
+CACHE_BYTES = 24 << 20
 LONG_CHUNK = 256
-SLICE_BYTES = 8 << 20
+SLICE_BYTES = 4 << 20
 JOINED = 64
 GLUED = "\x01"  # before a chunk of `bytes` that has no blank before it
 _LETTER_MARK = r"([A-Za-zÀ-ÖØ-öø-ɏ])([!-/:-@\[-`{-~])"  # a word of letters ends there in either kind
@@ -128,6 +128,11 @@ def slices(batch: pa.RecordBatch, column: str, most_bytes: int = SLICE_BYTES) ->
         lo = hi
 
 
+def give_back() -> None:
+    """At a task's end: what Arrow keeps of freed buffers goes back, as the worker lives on."""
+    pa.default_memory_pool().release_unused()
+
+
 def told_apart(texts: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
     """(distinct pieces between blanks, number of each piece, edges of texts in that)."""
     cut = pc.split_pattern(texts.cast(pa.large_string()), " ")
