@@ -1,4 +1,9 @@
-"""Preparation of cubes: masks, slices, chunks, layouts and profiles."""
+"""Preparation of cubes: masks, slices, chunks, layouts and profiles.
+
+Values that are NULL, NaN or infinite count as missing everywhere. Cells are taken one a (series, time), as
+``monitor.one_cell_each`` leaves them; where a function counts, a repeated cell counts as often as it comes. Empty tables
+give empty results, but for profiles over a calendar, which still name every time. Other columns are left behind.
+"""
 
 from __future__ import annotations
 

@@ -1,4 +1,8 @@
-"""Maps and reports over summaries."""
+"""Maps and reports over summaries.
+
+Series without a break have NULL there and count in no map; a magnitude that is NULL (no ``ok`` status) is never a loss and
+comes first in ranks. Ties go by series. A summary without rows gives an empty report.
+"""
 
 from __future__ import annotations
 
