@@ -57,3 +57,14 @@ def test_entry_is_read_without_a_session():
     code = "import __spark_entry__ as e; assert set(e.oracle_sql()) <= set(e.queries()); print(len(e.queries()))"
     done = subprocess.run([sys.executable, "-c", code], cwd=root, capture_output=True, text=True)
     assert done.returncode == 0, done.stderr[-500:]
+
+
+def written(spark, tmp_path, key):
+    """The result as a table that was written and read again."""
+    catalog.queries()[key](spark, DIR).write.parquet(str(tmp_path / key))
+    return spark.read.parquet(str(tmp_path / key))
+
+
+def test_cost_flops_can_be_written(spark, tmp_path):
+    rows = written(spark, tmp_path, "cost_flops").select("name", "N", "n").collect()
+    assert len(rows) == 8 and ("D1", 1024, 512) in [tuple(r) for r in rows]
