@@ -68,3 +68,7 @@ def written(spark, tmp_path, key):
 def test_cost_flops_can_be_written(spark, tmp_path):
     rows = written(spark, tmp_path, "cost_flops").select("name", "N", "n").collect()
     assert len(rows) == 8 and ("D1", 1024, 512) in [tuple(r) for r in rows]
+
+
+def test_resolve_spec_can_be_written(spark, duck, tmp_path):
+    assert [tuple(r) for r in written(spark, tmp_path, "resolve_spec").select("n", "N").collect()] == duck.execute(catalog.oracle_sql()["resolve_spec"]).fetchall()
