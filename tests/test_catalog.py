@@ -72,3 +72,7 @@ def test_cost_flops_can_be_written(spark, tmp_path):
 
 def test_resolve_spec_can_be_written(spark, duck, tmp_path):
     assert [tuple(r) for r in written(spark, tmp_path, "resolve_spec").select("n", "N").collect()] == duck.execute(catalog.oracle_sql()["resolve_spec"]).fetchall()
+
+
+def test_calendar_dates_reads_its_table(spark):
+    assert any("lineitem.parquet" in f for f in catalog.queries()["calendar_dates"](spark, DIR).inputFiles())
