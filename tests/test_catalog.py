@@ -76,3 +76,7 @@ def test_resolve_spec_can_be_written(spark, duck, tmp_path):
 
 def test_calendar_dates_reads_its_table(spark):
     assert any("lineitem.parquet" in f for f in catalog.queries()["calendar_dates"](spark, DIR).inputFiles())
+
+
+def test_cost_traffic_reads_its_table(spark):
+    assert any("lineitem.parquet" in f for f in catalog.queries()["cost_traffic"](spark, DIR).inputFiles())
