@@ -80,3 +80,7 @@ def test_calendar_dates_reads_its_table(spark):
 
 def test_cost_traffic_reads_its_table(spark):
     assert any("lineitem.parquet" in f for f in catalog.queries()["cost_traffic"](spark, DIR).inputFiles())
+
+
+def test_design_matrix_reads_its_table(spark):
+    assert any("lineitem.parquet" in f for f in catalog.queries()["design_matrix"](spark, DIR).inputFiles())
