@@ -84,3 +84,7 @@ def test_cost_traffic_reads_its_table(spark):
 
 def test_design_matrix_reads_its_table(spark):
     assert any("lineitem.parquet" in f for f in catalog.queries()["design_matrix"](spark, DIR).inputFiles())
+
+
+def test_log_plus_reads_its_table(spark):
+    assert any("lineitem.parquet" in f for f in catalog.queries()["log_plus"](spark, DIR).inputFiles())
