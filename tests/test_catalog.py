@@ -88,3 +88,7 @@ def test_design_matrix_reads_its_table(spark):
 
 def test_log_plus_reads_its_table(spark):
     assert any("lineitem.parquet" in f for f in catalog.queries()["log_plus"](spark, DIR).inputFiles())
+
+
+def test_synth_cube_reads_its_table(spark):
+    assert any("lineitem.parquet" in f for f in catalog.queries()["synth_cube"](spark, DIR).inputFiles())
