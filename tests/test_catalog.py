@@ -92,3 +92,7 @@ def test_log_plus_reads_its_table(spark):
 
 def test_synth_cube_reads_its_table(spark):
     assert any("lineitem.parquet" in f for f in catalog.queries()["synth_cube"](spark, DIR).inputFiles())
+
+
+def test_synth_monitor_reads_its_table(spark):
+    assert any("lineitem.parquet" in f for f in catalog.queries()["synth_monitor"](spark, DIR).inputFiles())
